@@ -87,10 +87,10 @@ SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc
 FROM t WINDOW w AS (PARTITION BY body)"""
 
 _REPEATS = """WITH w AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
-win AS (SELECT doc_id, unnest(range(1, len(w) - 33)) AS at, len(w) AS n, w FROM w WHERE len(w) >= 35),
-h AS (SELECT doc_id, at, n, md5(array_to_string(w[at:at + 34], ' ')) AS g FROM win),
-rep AS (SELECT doc_id, at FROM h WHERE g IN (SELECT g FROM h GROUP BY g HAVING count(*) > 1)),
-gone AS (SELECT DISTINCT doc_id, at + o AS pos FROM rep, (SELECT unnest(range(35)) AS o)),
+win AS (SELECT doc_id, unnest(range(1, len(w) - 33)) AS pos, len(w) AS n, w FROM w WHERE len(w) >= 35),
+h AS (SELECT doc_id, pos, n, md5(array_to_string(w[pos:pos + 34], ' ')) AS g FROM win),
+rep AS (SELECT doc_id, pos FROM h WHERE g IN (SELECT g FROM h GROUP BY g HAVING count(*) > 1)),
+gone AS (SELECT DISTINCT doc_id, pos + o AS pos FROM rep, (SELECT unnest(range(35)) AS o)),
 word AS (SELECT doc_id, unnest(range(1, len(w) + 1)) AS pos, unnest(w) AS word FROM w),
 left_ AS (SELECT word.doc_id, count(*) AS kept, string_agg(word, ' ' ORDER BY word.pos) AS body FROM word ANTI JOIN gone ON word.doc_id = gone.doc_id AND word.pos = gone.pos GROUP BY word.doc_id)
 SELECT w.doc_id, len(w.w)::BIGINT AS n_words, (len(w.w) - coalesce(kept, 0))::BIGINT AS n_removed, sha256(coalesce(body, '')) AS kept_sha256 FROM w LEFT JOIN left_ ON w.doc_id = left_.doc_id"""
