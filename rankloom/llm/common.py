@@ -5,12 +5,13 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, DataFrameWriter, SparkSession
 from pyspark.sql import functions as F
 
 #: The separators 0x20 and 0x09-0x0D, as a Java regular expression class body.
 BLANK = r"\x20\x09-\x0D"
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 #: Cells of the coarse membership filter; at most so many longs are broadcast (about 32 MB).
 FILTER_CELLS = 1 << 20
 
@@ -40,10 +41,21 @@ def stage(df: DataFrame, label: str, *partition_by: str) -> DataFrame:
     """Write a table once and read it again: cuts lineage, survives lost executors, and
     makes work that several plans share happen once."""
     path = new_path(df.sparkSession, label)
-    df.write.partitionBy(*partition_by).parquet(path)
+    write(df.write.partitionBy(*partition_by), path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def write(writer: DataFrameWriter, path: str) -> None:
+    """Write Parquet; the shuffle files that only this write needed go at its end."""
+    conf = writer._spark.conf
+    before = conf.get(_CLEANUP, None)
+    conf.set(_CLEANUP, "true")
+    try:
+        writer.parquet(path)
+    finally:
+        conf.unset(_CLEANUP) if before is None else conf.set(_CLEANUP, before)
+
+
 def ascii_lower(c: Column) -> Column:
     """Lower-case A-Z only. Texts of one byte a character take the built-in lower()."""
     return F.when(F.octet_length(c) == F.char_length(c), F.lower(c)).otherwise(F.translate(c, _UPPER, _LOWER))

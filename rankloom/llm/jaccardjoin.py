@@ -10,11 +10,14 @@ in whole parts. A document publishes its non-empty parts in its own band and in
 hold sizes of at least t times its own; equal parts meet in a bucket. If a document has so many
 empty parts that agreement in a non-empty one isn't certain, it publishes the empty ones too.
 
-Buckets are matched in two passes, so that a group of copies doesn't become all its pairs:
+A document has ``spare`` published parts at least in common with any document it links with.
+So it leaves its spare - 1 fullest buckets: of the parts that two linked documents share, the
+one with the smallest bucket is among those that both keep. A document with fewer shared
+parts than ``spare`` links with nothing. Documents with the same set are one member, named by the least
+identifier. The buckets that are left are matched in two passes, so that a group of copies
+doesn't become all its pairs:
 1. every member with the bucket's least one; links found merge into components;
-2. members of different components that still share a bucket. Buckets of more than HOT members
-   are left out for a document whose remaining buckets already guarantee a meeting (agreeing
-   parts outnumber its hot ones); documents without that guarantee meet in hot buckets too.
+2. members of different components that still share a bucket.
 Candidates pass the sketches' Hamming distance, then the exact intersection of the sets. No link
 between components is lost, whatever the sizes.
 
@@ -40,8 +43,7 @@ from .wordkernel import gram_hashes, mix64, signed, word_chunks
 NGRAM = 5
 PERCENT = 80
 SKETCH_WORDS = 16
-HOT = 64
-SPARE = 0.15
+SPARE = 0.2
 _U = np.uint64
 
 
@@ -88,7 +90,7 @@ def shingle_sets(column: pa.Array, n: int = NGRAM) -> Iterator[tuple[int, int, n
         yield a, b, np.searchsorted(o, np.arange(b - a + 1)), h
 
 
-def publish(bounds: np.ndarray, h: np.ndarray, percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def publish(bounds: np.ndarray, h: np.ndarray, percent: int = PERCENT, keys: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(document, key) of each published part, and (document, band, spare) of each publication:
     of ``spare`` published parts at least one agrees with any linked document's. A key's low
     byte is its band."""
@@ -114,18 +116,21 @@ def publish(bounds: np.ndarray, h: np.ndarray, percent: int = PERCENT) -> tuple[
     token = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count) + np.repeat(bounds[:-1][doc], count)
     value = h[token]
     slot = ((value >> _U(20)) % np.repeat(parts, count).astype(np.uint64)).astype(np.int64) + np.repeat(base, count)
-    word = np.zeros(parts.sum(), dtype=np.uint64)
-    np.bitwise_xor.at(word, slot, mix64(value))  # the flipped bits of a part, as a fingerprint
-    filled = np.bincount(slot, minlength=len(word)) > 0
+    filled = np.bincount(slot, minlength=parts.sum()) > 0
     empty = parts - np.add.reduceat(filled.astype(np.int64), base)
     sure = parts - differ - empty >= 1
+    spare = np.where(sure, parts - differ - empty, parts - differ)
+    if not keys:
+        return doc, np.zeros(0, dtype=np.uint64), doc, band, spare
+    word = np.zeros(len(filled), dtype=np.uint64)
+    np.bitwise_xor.at(word, slot, mix64(value))  # the flipped bits of a part, as a fingerprint
     shown = filled | np.repeat(~sure, parts)
     where = np.flatnonzero(shown)
     which = np.repeat(np.arange(len(doc)), parts)[where]
     part = (where - base[which]).astype(np.uint64)
     key = mix64(word[where] + mix64(part * _U(0x9E3779B97F4A7C15) + band[which].astype(np.uint64) + _U(1)))
     key = (key & ~_U(255)) | band[which].astype(np.uint64)
-    return doc[which], key, doc, band, np.where(sure, parts - differ - empty, parts - differ)
+    return doc[which], key, doc, band, spare
 
 
 def sketch(bounds: np.ndarray, h: np.ndarray) -> np.ndarray:
@@ -138,6 +143,12 @@ def sketch(bounds: np.ndarray, h: np.ndarray) -> np.ndarray:
     return out
 
 
+def set_hashes(bounds: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """A hash of each whole set."""
+    total = np.concatenate([np.zeros(1, dtype=np.uint64), np.cumsum(mix64(h + _U(0x51ED27)))])
+    return mix64(total[bounds[1:]] - total[bounds[:-1]] + np.diff(bounds).astype(np.uint64))
+
+
 def _lists(values: np.ndarray, sizes: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(values))
 
@@ -149,11 +160,11 @@ def _mapper(n: int, percent: int, kind: str):
             for a, b, bounds, h in shingle_sets(batch.column(1), n):
                 mine, size = ids[a:b], np.diff(bounds)
                 if kind == "sizes":
-                    _, _, d, band, spare = publish(bounds, h, percent)
+                    _, _, d, band, spare = publish(bounds, h, percent, keys=False)
                     order = np.argsort(d, kind="stable")
                     per = np.bincount(d, minlength=b - a)
-                    cols = [mine, size, _lists(signed(sketch(bounds, h)), np.full(b - a, SKETCH_WORDS)), _lists(band[order], per), _lists(spare[order], per)]
-                    names = ["id", "n", "sketch", "bands", "spares"]
+                    cols = [mine, size, _lists(signed(sketch(bounds, h)), np.full(b - a, SKETCH_WORDS)), _lists(band[order], per), _lists(spare[order], per), signed(set_hashes(bounds, h))]
+                    names = ["id", "n", "sketch", "bands", "spares", "same"]
                 elif kind == "keys":
                     d, key, *_ = publish(bounds, h, percent)
                     cols, names = [signed(key), mine[d]], ["key", "id"]
@@ -164,7 +175,7 @@ def _mapper(n: int, percent: int, kind: str):
     return run
 
 
-_SCHEMA = {"sizes": "id long, n long, sketch array<long>, bands array<long>, spares array<long>", "keys": "key long, id long", "sets": "id long, set array<long>"}
+_SCHEMA = {"sizes": "id long, n long, sketch array<long>, bands array<long>, spares array<long>, same long", "keys": "key long, id long", "sets": "id long, set array<long>"}
 
 
 class ParityJoin:
@@ -175,16 +186,29 @@ class ParityJoin:
         self.named = self.docs.where(F.col("id").isNotNull())
         self.n, self.percent = n, percent
         self.sizes = stage(self._map(self.named, "sizes"), "sizes")
+        heads = self.sizes.where("n > 0").groupBy("n", "same").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("copies"))
+        # sets that occur once need no entry: their documents are their own heads
+        self.copies = stage(self.sizes.join(heads.where("copies > 1"), ["n", "same"]).select("id", "head"), "copies")
 
     def _map(self, rows: DataFrame, kind: str) -> DataFrame:
         return rows.mapInArrow(_mapper(self.n, self.percent, kind), _SCHEMA[kind])
 
     def buckets(self) -> DataFrame:
-        """(key, id, least, n) of the members of buckets of two documents or more."""
+        """(key, id) of the buckets that decide: of a document's in a band, those no fuller than
+        its ``spare``-th fullest."""
         by = Window.partitionBy("key")
         keys = self._map(self.named, "keys")
         full = keys.select("key", "id", F.min("id").over(by).alias("least"), F.max("id").over(by).alias("most"), F.count(F.lit(1)).over(by).alias("n"))
-        return stage(full.where("least < most").drop("most"), "buckets")
+        met = full.where("least < most").select("key", "id", "n", F.col("key").bitwiseAND(F.lit(255)).alias("band"))
+        heads = self.sizes.join(self.copies.where("id > head").select("id").distinct(), "id", "left_anti")
+        spare = heads.select("id", F.explode(F.arrays_zip("bands", "spares")).alias("z")).select("id", F.col("z.bands").alias("band"), F.col("z.spares").alias("spare"))
+        place = Window.partitionBy("id", "band").orderBy(F.desc("n"))
+        ranked = met.withColumn("place", F.rank().over(place)).withColumn("all", F.count(F.lit(1)).over(Window.partitionBy("id", "band")))
+        # rank r: r - 1 buckets are fuller; no fuller than the spare-th means that its group of
+        # equals reaches place ``spare``
+        equals = F.count(F.lit(1)).over(Window.partitionBy("id", "band", "n"))
+        kept = ranked.withColumn("equals", equals).join(spare, ["id", "band"]).where("place + equals - 1 >= spare").select("key", "id")
+        return stage(kept.distinct(), "buckets")
 
     def verify(self, pairs: DataFrame) -> DataFrame:
         """The pairs (a, b) that link: sizes, then Hamming distance, then sets."""
@@ -204,27 +228,29 @@ class ParityJoin:
     def links(self) -> DataFrame:
         """Verified links whose components are the join's."""
         buckets = self.buckets()
-        first = stage(self.verify(buckets.where("id > least").select(F.col("least").alias("a"), F.col("id").alias("b")).distinct()), "links")
-        group = components(first)
-        group = stage(group.select("id", "component"), "groups")
-        labelled = buckets.select("key", "id", "n").join(group, "id", "left").select("key", "id", "n", F.coalesce("component", "id").alias("component"))
-        labelled = stage(labelled, "labelled")
+        least = buckets.groupBy("key").agg(F.min("id").alias("a"))
+        star = buckets.join(least, "key").where("id > a").select("a", F.col("id").alias("b")).distinct()
+        first = stage(self.verify(star), "links")
+        group = stage(components(first).select("id", "component"), "groups")
+        labelled = stage(buckets.join(group, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component")), "labelled")
         mixed = labelled.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-        open_ = stage(labelled.join(mixed, "key", "left_semi"), "open")
-        hot = buckets.where(F.col("n") > HOT).groupBy("id", (F.col("key").bitwiseAND(F.lit(255))).alias("band")).agg(F.count(F.lit(1)).alias("hot"))
-        spare = self.sizes.select("id", F.explode(F.arrays_zip("bands", "spares")).alias("z")).select("id", F.col("z.bands").alias("band"), F.col("z.spares").alias("spare"))
-        bound = hot.join(spare, ["id", "band"]).where("hot >= spare").select("id", "band")
-        cold_rows = open_.where(F.col("n") <= HOT)
-        hot_rows = open_.where(F.col("n") > HOT).withColumn("band", F.col("key").bitwiseAND(F.lit(255))).join(bound, ["id", "band"], "left_semi").drop("band")
-        rows = stage(cold_rows.select("key", "id", "component").unionByName(hot_rows.select("key", "id", "component")), "meeting")
+        half = SKETCH_WORDS // 2
+        # folding a sketch on itself keeps it a parity sketch; as plain columns it is compared in the join
+        folded = self.sizes.select("id", "n", *[F.col("sketch")[i].bitwiseXOR(F.col("sketch")[i + half]).alias(f"f{i}") for i in range(half)])
+        rows = stage(labelled.join(mixed, "key", "left_semi").join(folded, "id"), "meeting")
         x, y = rows.alias("x"), rows.alias("y")
-        rest = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.component") < F.col("y.component"))).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
+        apart = sum((F.bit_count(F.col(f"x.f{i}").bitwiseXOR(F.col(f"y.f{i}"))) for i in range(half)), F.lit(0))
+        p = F.lit(self.percent)
+        near = (F.least("x.n", "y.n") * 100 >= p * F.greatest("x.n", "y.n")) & (apart * (p + 100) <= (F.lit(100) - p) * (F.col("x.n") + F.col("y.n")))
+        meet = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.component") < F.col("y.component")) & near)
+        rest = meet.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
         return first.unionByName(stage(self.verify(rest), "links"))
 
     def groups(self) -> DataFrame:
         """id, n_shingles, component_id of every row."""
         joined = components(self.links())
-        member = self.sizes.select("id", "n").join(joined, "id", "left").select("id", "n", F.coalesce("component", "id").alias("component"))
+        headed = self.sizes.select("id", "n").join(self.copies.distinct(), "id", "left").select("id", "n", F.coalesce("head", "id").alias("head"))
+        member = headed.join(joined.withColumnRenamed("id", "head"), "head", "left").select("id", "n", F.coalesce("component", "head").alias("component"))
         nameless = self._map(self.docs.where(F.col("id").isNull()).select(F.lit(0).cast("long").alias("id"), "text"), "sizes")
         nameless = nameless.select(F.lit(None).cast("long").alias("id"), "n", F.lit(None).cast("long").alias("component"))
         return member.unionByName(nameless).select("id", F.col("n").alias("n_shingles"), F.col("component").alias("component_id"))

@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLANK, ascii_lower, near_semi, new_path, stage
+from .common import BLANK, ascii_lower, near_semi, new_path, stage, write
 
 FAN_IN = 4
 MIN_DOCS = 10
@@ -56,7 +56,7 @@ class LineRuns:
         path = f"{self.root}/run={self.written:05d}"
         self.written += 1
         # the counts come hashed by key from their aggregation; sorting makes the run
-        df.sortWithinPartitions(*_HASH).write.parquet(path)
+        write(df.sortWithinPartitions(*_HASH).write, path)
         return path
 
     def _read(self, paths: list[str]) -> DataFrame:
