@@ -1,0 +1,6 @@
+"""Registered queries of the library and the SQL that states the same rows."""
+
+from . import learn, segment, workloads
+
+QUERIES = {**segment.Q, **workloads.Q, **learn.Q}
+SQL = {**segment.SQL, **workloads.SQL}
