@@ -37,6 +37,12 @@ def new_path(spark: SparkSession, label: str) -> str:
     return path
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Keep what is handed to a Python worker at once to about a megabyte or two of text (a
+    setting of the session, not of the cluster)."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "512")
+
+
 def stage(df: DataFrame, label: str, *partition_by: str) -> DataFrame:
     """Write a table once and read it again: cuts lineage, survives lost executors, and
     makes work that several plans share happen once."""

@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import near_semi, stage
+from .common import near_semi, small_batches, stage
 from .components import components
 from .wordkernel import gram_hashes, mix64, signed, word_chunks
 
@@ -182,6 +182,7 @@ class ParityJoin:
     """The join over (id, text) rows; ``sizes`` has every document."""
 
     def __init__(self, docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = NGRAM, percent: int = PERCENT):
+        small_batches(docs.sparkSession)
         self.docs = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text"))
         self.named = self.docs.where(F.col("id").isNotNull())
         self.n, self.percent = n, percent

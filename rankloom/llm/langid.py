@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import small_batches
 from .wordkernel import LOWER, text_buffers
 
 WINDOW = 256
@@ -162,6 +163,7 @@ def fit(docs: DataFrame, key: str = "doc_id", text: str = "text", label: str = "
 def predict(docs: DataFrame, net: ByteNet | None, key: str = "doc_id", text: str = "text", carry: tuple[str, ...] = ()) -> DataFrame:
     """key, lang_pred, score (and ``carry`` columns unchanged) of every row."""
     spark = docs.sparkSession
+    small_batches(spark)
     kept = [key, *[c for c in carry if c != key]]
     base = docs.select(*kept, F.col(text).alias("_text"))
     shared = spark.sparkContext.broadcast(net)  # a fixed number of weights

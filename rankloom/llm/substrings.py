@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANK, near_semi, stage, word_count
+from .common import BLANK, near_semi, small_batches, stage, word_count
 from .wordkernel import Words, gram_hashes, mix64, signed, word_chunks
 
 LENGTH = 35
@@ -176,6 +176,7 @@ def _place(owner: np.ndarray, flat: np.ndarray, doc: np.ndarray, value: np.ndarr
 
 def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int = LENGTH, seed: int = SEED, with_text: bool = False) -> DataFrame:
     """key, n_words, n_removed, kept_sha256 (and kept_text) of every row."""
+    small_batches(docs.sparkSession)
     rows = docs.select(F.col(key).alias("_id"), F.col(text).alias("_text"), F.xxhash64(F.col(key), F.col(text)).alias("_row"))
     spans = stage(repeated_spans(rows.select("_row", "_text"), length, seed), "spans")
     tidy = F.regexp_replace(F.btrim(F.coalesce("_text", F.lit("")), F.lit(" \t\n\x0b\f\r")), f"[{BLANK}]+", " ")
