@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 from .common import ascii_lower, near_semi, new_path
 
 _PROVIDER = "spark.sql.streaming.stateStore.providerClass"
+#: many small stores: no space is set aside for their logs in advance
+_LEAN = "spark.sql.streaming.stateStore.rocksdb.allowFAllocate"
 _ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
@@ -30,7 +32,8 @@ def run_stream(arrivals: DataFrame, checkpoint: str, out: str, key: str = "doc_i
     ``checkpoint``) and append the changed entries to the table ``out``; call it again with the
     same places for more arrivals."""
     spark = arrivals.sparkSession
-    before = spark.conf.get(_PROVIDER, None)
+    settings = {_PROVIDER: _ROCKS, _LEAN: "false"}
+    before = {k: spark.conf.get(k, None) for k in settings}
     where = F.input_file_name() if locator is None else locator
     state = (
         arrivals.select(F.col(key).alias("_id"), F.unhex(F.sha2(normalised(text), 256)).alias("digest"), where.alias("_at"))
@@ -41,15 +44,14 @@ def run_stream(arrivals: DataFrame, checkpoint: str, out: str, key: str = "doc_i
     def put(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")  # a repeated batch replaces itself
 
-    spark.conf.set(_PROVIDER, _ROCKS)
     try:
+        for k, v in settings.items():
+            spark.conf.set(k, v)
         query = state.writeStream.outputMode("update").option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(put).start()
         query.awaitTermination()
     finally:
-        if before is None:
-            spark.conf.unset(_PROVIDER)
-        else:
-            spark.conf.set(_PROVIDER, before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
 
 
 def state_table(spark: SparkSession, out: str) -> DataFrame:
