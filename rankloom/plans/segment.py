@@ -495,22 +495,22 @@ def alternating_features(spark, sf_dir):
     return accumulator(spark, sf_dir).groupBy("lang", "key", F.col("c").alias("cur")).agg(F.sum(F.col("v") * (F.col("p") + 1)).alias("val"))
 
 
-@query(_G + ", st AS (SELECT lang, key, c, p, v::DOUBLE AS v FROM g), dp AS (SELECT lang, key, c, sum(v) * 0.1 / 20 AS x FROM st GROUP BY ALL), dq AS (SELECT st.lang, st.key, st.p, (sum(v) * 0.1 + sum(v * x)) / 20 AS y FROM st JOIN dp ON st.lang = dp.lang AND st.key = dp.key AND st.c = dp.c GROUP BY ALL) SELECT lang, key, 'left' AS side, c AS idx, round(x, 6) AS delta FROM dp UNION ALL SELECT lang, key, 'right', p, round(y, 6) FROM dq")
+@query(_G + ", st AS (SELECT lang, key, c, p, v::DOUBLE AS v FROM g), dp AS (SELECT lang, key, c, sum(v) * 0.1 / 20 AS x FROM st GROUP BY ALL), dq AS (SELECT st.lang, st.key, st.p, (sum(v) * 0.1 + sum(v * x)) / 20 AS y FROM st JOIN dp ON st.lang = dp.lang AND st.key = dp.key AND st.c = dp.c GROUP BY ALL) SELECT lang, key, 'left' AS side, c AS idx, round(x, 6) + 0.0 AS delta FROM dp UNION ALL SELECT lang, key, 'right', p, round(y, 6) + 0.0 FROM dq")
 def delta_step_r1(spark, sf_dir):
     """One inner step of the sparse correction on the state after the first batch: G = D, constant
     factors 0.1, gain 20, c 1. Blocks are keyed, so both products stay within a key."""
     return _delta(spark, sf_dir, 1)
 
 
-_STEP4 = _G + ", st AS (SELECT lang, key, c, p, v::DOUBLE / 100 AS v FROM g), b AS (SELECT lang, key, c, sum(v) * 0.1 AS x FROM st GROUP BY ALL), bq AS (SELECT lang, key, p, sum(v) * 0.1 AS y FROM st GROUP BY ALL), p1 AS (SELECT lang, key, c, x / 20 AS x FROM b), q1 AS (SELECT bq.lang, bq.key, bq.p, (any_value(bq.y) + sum(st.v * p1.x)) / 20 AS y FROM bq JOIN st USING (lang, key, p) JOIN p1 USING (lang, key, c) GROUP BY ALL)" + "".join(
+_STEP4 = _G + ", st AS (SELECT lang, key, c, p, v::DOUBLE / 97 AS v FROM g), b AS (SELECT lang, key, c, sum(v) * 0.1 AS x FROM st GROUP BY ALL), bq AS (SELECT lang, key, p, sum(v) * 0.1 AS y FROM st GROUP BY ALL), p1 AS (SELECT lang, key, c, x / 20 AS x FROM b), q1 AS (SELECT bq.lang, bq.key, bq.p, (any_value(bq.y) + sum(st.v * p1.x)) / 20 AS y FROM bq JOIN st USING (lang, key, p) JOIN p1 USING (lang, key, c) GROUP BY ALL)" + "".join(
     f", p{r} AS (SELECT b.lang, b.key, b.c, (any_value(b.x) + sum(st.v * q.y)) / 20 AS x FROM b JOIN st USING (lang, key, c) JOIN q{r - 1} q USING (lang, key, p) GROUP BY ALL), q{r} AS (SELECT bq.lang, bq.key, bq.p, (any_value(bq.y) + sum(st.v * p.x)) / 20 AS y FROM bq JOIN st USING (lang, key, p) JOIN p{r} p USING (lang, key, c) GROUP BY ALL)" for r in (2, 3, 4)
-) + " SELECT lang, key, 'left' AS side, c AS idx, round(x, 5) AS delta FROM p4 UNION ALL SELECT lang, key, 'right', p, round(y, 5) FROM q4"
+) + " SELECT lang, key, 'left' AS side, c AS idx, round(x, 5) + 0.0 AS delta FROM p4 UNION ALL SELECT lang, key, 'right', p, round(y, 5) + 0.0 FROM q4"
 
 
 @query(_STEP4)
 def delta_step_r4(spark, sf_dir):
-    """Four inner steps on the same state with the accumulator scaled by 1/100."""
-    return _delta(spark, sf_dir, 4, 100.0, 5)
+    """Four inner steps on the same state with the accumulator scaled by 1/97."""
+    return _delta(spark, sf_dir, 4, 97.0, 5)
 
 
 def _delta(spark, sf_dir, steps, scale=1.0, digits=6):
@@ -531,4 +531,4 @@ def _delta(spark, sf_dir, steps, scale=1.0, digits=6):
     out = lambda side: rows.select("lang", "key", F.lit("left" if side == "p" else "right").alias("side"), F.posexplode(F.col("r")[side]).alias("idx", "delta"), F.map_keys("m").alias("ks"))
     lefts = out("p").where(F.exists("ks", lambda k: (k / 5).cast("int") == F.col("idx")))
     rights = out("q").where(F.exists("ks", lambda k: k % 5 == F.col("idx")))
-    return lefts.unionByName(rights).select("lang", "key", "side", "idx", F.round("delta", digits).alias("delta"))
+    return lefts.unionByName(rights).select("lang", "key", "side", "idx", (F.round("delta", digits) + F.lit(0.0)).alias("delta"))
