@@ -22,14 +22,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stage
+from .common import small_batches, stage
 from .wordkernel import text_buffers
 
 WINDOW = 2048
 END_ID = 1
+#: Marks that may follow a run of letters within a word.
+MARKS = ".,;:!?|#$%&*"
 GROUP_WINDOWS = 2000
 #: Words whose ids a worker remembers; the memory is emptied when full.
-CACHE_WORDS = 300_000
+CACHE_WORDS = 500_000
 
 
 class RoomTree:
@@ -85,31 +87,91 @@ class WordEncoder:
     each distinct word is encoded once."""
 
     def __init__(self, tokenizer: str):
+        import os
+
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # the task has one core
         from tokenizers import Tokenizer
 
-        self.encode = Tokenizer.from_file(tokenizer).encode_batch
+        self.tokenizer = Tokenizer.from_file(tokenizer)
         self.known: dict[bytes, bytes] = {}
+        self.parts: dict[str, bytes] = {}
+        vocab = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocab.values()) + 1, dtype=bool)
+        self.ends[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
+
+    def _encode(self, text: str) -> np.ndarray:
+        return np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype="<u4")
+
+    def learn(self, new: list[bytes]) -> None:
+        """Ids of many words. A run of Latin letters, or of marks after one, is one unit of the
+        tokenizer, which its last id tells by a word end: such parts are encoded in one call,
+        lower-cased as the tokenizer does first. Any other word is encoded by itself."""
+        if len(self.parts) > CACHE_WORDS:
+            self.parts.clear()
+        made, wanted, parts = [], {}, self.parts
+        for w in new:
+            s = w.decode()
+            stem = s.rstrip(MARKS)
+            if stem.isalpha() and (stem.isascii() or max(stem) <= "\xff"):
+                low = stem.lower()
+                if low not in parts:
+                    wanted[low] = None
+                if len(stem) == len(s):
+                    made.append((w, low, ""))
+                else:
+                    tail = s[len(stem) :]
+                    if tail not in parts:
+                        wanted[tail] = None
+                    made.append((w, low, tail))
+            else:
+                self.known[w] = self._encode(s).tobytes()
+        names = list(wanted)
+        for at in range(0, len(names), 2000):
+            some = names[at : at + 2000]
+            ids = self._encode(" ".join(some))
+            stops = np.flatnonzero(self.ends[ids]) + 1
+            if len(stops) == len(some):
+                raw, last = ids.tobytes(), 0
+                for x, stop in zip(some, stops.tolist(), strict=True):
+                    self.parts[x] = raw[4 * last : 4 * stop]
+                    last = stop
+            else:
+                for x in some:
+                    self.parts[x] = self._encode(x).tobytes()
+        for w, stem, tail in made:
+            self.known[w] = self.parts[stem] + self.parts[tail] if tail else self.parts[stem]
 
     def ids(self, texts: list[bytes]) -> list[bytes]:
         split = [t.split() for t in texts]
         known = self.known
-        new = list({w for words in split for w in words if w not in known})
+        new = [w for w in set().union(*split) if w not in known]
         if len(known) + len(new) > CACHE_WORDS:
             known.clear()
-            new = list({w for words in split for w in words})
-        for e, w in zip(self.encode([w.decode() for w in new], add_special_tokens=False), new, strict=True):
-            known[w] = np.array(e.ids, dtype="<u4").tobytes()
-        return [b"".join([known[w] for w in words]) for words in split]
+            new = list(set().union(*split))
+        self.learn(new)
+        return [b"".join(map(known.__getitem__, words)) for words in split]
+
+
+_ENCODERS: dict[str, WordEncoder] = {}
+
+
+def encoder_of(tokenizer: str) -> WordEncoder:
+    """The worker's encoder, which keeps its words from task to task."""
+    if tokenizer not in _ENCODERS:
+        _ENCODERS.clear()
+        _ENCODERS[tokenizer] = WordEncoder(tokenizer)
+    return _ENCODERS[tokenizer]
 
 
 def pieces(docs: DataFrame, tokenizer: str, window: int = WINDOW, key: str = "doc_id", text: str = "text", with_ids: bool = False) -> DataFrame:
     """key, start, length, ids_crc32, doc_tokens (and ids) of each piece of every document."""
+    small_batches(docs.sparkSession)
     end = np.array([END_ID], dtype="<u4").tobytes()
     fields = [("_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64())] + [("ids", pa.binary())] * with_ids
     schema = pa.schema(fields)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = WordEncoder(tokenizer)
+        encoder = encoder_of(tokenizer)
         for batch in batches:
             data, bounds = text_buffers(batch.column(1))
             raw, ids = data.tobytes(), batch.column(0).to_pylist()
