@@ -10,6 +10,7 @@ joins by key beyond that.
 from __future__ import annotations
 
 import time
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -39,6 +40,46 @@ def encode(tokens, golds, vocab: dict[str, int], grow: bool):
     return out
 
 
+def word_shape(w: str) -> str:
+    kinds = ["d" if ch.isdigit() else "A" if ch.isupper() else "a" if ch.isalpha() else "." for ch in w[:20]]
+    return "".join(k for k, before in zip(kinds, ["", *kinds], strict=False) if k != before)
+
+
+def chunk_keys(tokens) -> list[list[str]]:
+    """Words at -2..2, pairs of shapes around the position, the word's first and last three letters."""
+    w = [PADS[0]] * 2 + [t.lower() for t in tokens] + [PADS[1]] * 2
+    h = [PADS[0]] * 2 + [word_shape(t) for t in tokens] + [PADS[1]] * 2
+    return [[f"w{o}:{w[i + o]}" for o in range(-2, 3)] + [f"h-1:{h[i - 1]}|{h[i]}", f"h0:{h[i]}|{h[i + 1]}", f"p:{w[i][:3]}", f"s:{w[i][-3:]}"] for i in range(2, len(w) - 2)]
+
+
+#: Key numbers of the chunking templates: hashed, so that blocks of 23 labels have a size bound.
+CHUNK_BUCKETS = 1 << 13
+
+
+def encode_chunks(tokens, golds, vocab: dict[str, int], grow: bool):
+    """As encode; keys share CHUNK_BUCKETS hashed numbers, alike in every process."""
+    if grow:
+        vocab.update((str(i), i) for i in range(CHUNK_BUCKETS))
+    out = []
+    for tk, gold in zip(tokens, golds, strict=True):
+        rows = [[zlib.crc32(k.encode()) % CHUNK_BUCKETS for k in ks] for ks in chunk_keys(tk)]
+        out.append((np.array(rows, dtype=np.int64), np.array(gold, dtype=np.int64)))
+    return out
+
+
+def chunk_spans(labels: np.ndarray) -> set[tuple[int, int, int]]:
+    """(kind, start, end), as functions.chunks.spans."""
+    found, kind, start = set(), 0, 0
+    for i, label in enumerate([*labels.tolist(), 0]):
+        k = (label + 1) // 2
+        if kind and (k != kind or label % 2 == 1):
+            found.add((kind, start, i))
+        if k and (k != kind or label % 2 == 1):
+            start = i
+        kind = k
+    return found
+
+
 def fit(method: str, data, n_keys: int, s: int, o: K.Settings, l2: float = 1.0, l1: float = 0.1) -> K.Fit:
     if method == "rank1_dual":
         return K.fit_rank1(data, n_keys, s, o)
@@ -58,11 +99,16 @@ def word_spans(labels: np.ndarray) -> set[tuple[int, int]]:
     return set(zip(opens.tolist(), np.append(opens[1:], len(labels)).tolist(), strict=True))
 
 
-def evaluate(model: K.Fit, data) -> dict[str, float]:
+#: What differs between tasks: encoder, spans, and settings that its runs share.
+SEGMENTATION = (encode, word_spans, {})
+CHUNKING = (encode_chunks, chunk_spans, {"zero_order": True, "average": True})
+
+
+def evaluate(model: K.Fit, data, spans=word_spans) -> dict[str, float]:
     hits = gold = pred = wrong = total = 0
     for keys, y in data:
         got = model.decode(keys)
-        a, b = word_spans(y), word_spans(got)
+        a, b = spans(y), spans(got)
         hits, gold, pred = hits + len(a & b), gold + len(a), pred + len(b)
         wrong, total = wrong + int((got != y).sum()), total + len(y)
     return {"f1": 200.0 * hits / max(gold + pred, 1), "label_error": 100.0 * wrong / max(total, 1)}
@@ -71,25 +117,26 @@ def evaluate(model: K.Fit, data) -> dict[str, float]:
 RUN_SCHEMA = "corpus string, method string, setting string, epoch int, n_train long, n_test long, f1 double, label_error double, seconds double, n_keys long, nnz long, mistakes long"
 
 
-def runs(seqs: DataFrame, grid: DataFrame, test_split: str = "test", labels: int = 4) -> DataFrame:
+def runs(seqs: DataFrame, grid: DataFrame, test_split: str = "test", labels: int = 4, task=SEGMENTATION) -> DataFrame:
     """One row per (corpus, grid row): grid has method, fraction (1..10 tenths), epochs and the
     learner's settings as columns. Train folds below the fraction train, ``test_split`` tests."""
     named = seqs.select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "split", "fold", "tokens", "gold")
     wanted = named.crossJoin(F.broadcast(grid)).where(((F.col("split") == "train") & (F.col("fold") < F.col("fraction"))) | (F.col("split") == test_split))
     cols = grid.columns
+    encoder, spans, shared = task
 
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["doc_id", "sent_no"])
         setting = {c: pdf[c].iloc[0] for c in cols}
         train, test = pdf[pdf["split"] == "train"], pdf[pdf["split"] != "train"]
-        o = K.Settings(epochs=int(setting.get("epochs", 1)), steps=int(setting.get("steps", 4)), gain=str(setting.get("gain", "block_max")), gain_floor=float(setting.get("gain_floor", K.GAIN_FLOOR)), spectral=str(setting.get("spectral", "delta")))
+        o = K.Settings(epochs=int(setting.get("epochs", 1)), steps=int(setting.get("steps", 4)), gain=str(setting.get("gain", "block_max")), gain_floor=float(setting.get("gain_floor", K.GAIN_FLOOR)), spectral=str(setting.get("spectral", "delta")), **shared)
         vocab: dict[str, int] = {}
-        data = encode(train["tokens"], train["gold"], vocab, True)
-        held = encode(test["tokens"], test["gold"], vocab, False)
+        data = encoder(train["tokens"], train["gold"], vocab, True)
+        held = encoder(test["tokens"], test["gold"], vocab, False)
         began = time.perf_counter()
         model = fit(setting["method"], data, max(1, len(vocab)), labels, o)
         seconds = time.perf_counter() - began
-        score = evaluate(model, held)
+        score = evaluate(model, held, spans)
         w = model.weights if model.weights is not None else model.left
         nnz = int(np.count_nonzero(w)) if w is not None else int(np.count_nonzero(model.zero))
         rest = ",".join(f"{c}={setting[c]}" for c in cols if c not in ("method", "epochs"))
