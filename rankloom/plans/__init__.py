@@ -1,6 +1,6 @@
 """Registered queries of the library and the SQL that states the same rows."""
 
-from . import chunking, learn, segment, workloads
+from . import chunking, learn, more, segment, workloads
 
-QUERIES = {**segment.Q, **chunking.Q, **workloads.Q, **learn.Q}
-SQL = {**segment.SQL, **chunking.SQL, **workloads.SQL}
+QUERIES = {**segment.Q, **chunking.Q, **workloads.Q, **more.Q, **learn.Q}
+SQL = {**segment.SQL, **chunking.SQL, **workloads.SQL, **more.SQL}

@@ -5,7 +5,7 @@ from pathlib import Path
 import pytest
 
 SF = "/root/testdata/sf0.001"
-NAMES = ["scan_counts", "sentence_filter", "encode_bies", "gold_feature_counts", "viterbi_path", "delta_step_r4", "matrix_norms", "word_f1", "power_iteration_r4", "session_rate", "join_asof_model", "dominance"]
+NAMES = ["scan_counts", "sentence_filter", "encode_bies", "gold_feature_counts", "viterbi_path", "delta_step_r4", "matrix_norms", "word_f1", "power_iteration_r4", "session_rate", "join_asof_model", "dominance", "encode_bio", "chunk_f1", "join_range_span", "udtf_spans", "map_sparse_dot", "dual_increment"]
 pytestmark = pytest.mark.skipif(not Path(SF).is_dir(), reason="no test tables")
 
 
@@ -41,3 +41,19 @@ def test_joined_scoring_equals_broadcast_scoring(spark):
     a = {r["seq_id"]: list(r["pred"]) for r in training.predict(s, m).collect()}
     b = {r["seq_id"]: list(r["pred"]) for r in training.predict_joined(s, m).collect()}
     assert a and sum(a[k] == b.get(k) for k in a) >= 0.99 * len(a)
+
+
+def test_dense_learners_separate_a_planted_matrix():
+    import numpy as np
+    from rankloom.operators import dense
+
+    rng = np.random.default_rng(3)
+    xs = rng.normal(size=(400, 8, 8))
+    u, v = rng.normal(size=8), rng.normal(size=8)
+    ys = np.sign(np.einsum("nij,i,j->n", xs, u, v))
+    for m in dense.METHODS:
+        w, _ = dense.fit(xs[:300], ys[:300], m, 3)
+        assert (np.sign(np.einsum("nij,ij->n", xs[300:], w)) == ys[300:]).mean() > 0.75, m
+        assert m != "rank1" or np.linalg.matrix_rank(w, 1e-9) == 1
+    with pytest.raises(ValueError):
+        dense.fit(xs, ys, "none")
