@@ -134,6 +134,7 @@ class Settings:
     zero_order: bool = False
     first_order: bool = True
     average: bool = False
+    average_weight: str = "unit"  # or gain: snapshots carry the root of their gain
     score_scale: str = "gain"
     rate: float = 1.0
 
@@ -239,7 +240,8 @@ def fit_rank1(data: list[tuple[np.ndarray, np.ndarray]], n_keys: int, s: int, o:
                             gain = float(np.einsum("ki,kij,kj->", p.dense(), g, q.dense()))
                         gain = max(gain, o.gain_floor)
             if o.average:
-                a, b = p.dense(), q.dense()
+                root = np.sqrt(gain) if o.average_weight == "gain" else 1.0
+                a, b = p.dense() * root, q.dense() * root
                 if float((sums[0] * a).sum()) < 0:  # (-p, -q) is the same model
                     a, b = -a, -b
                 sums[0] += a
@@ -254,7 +256,8 @@ def fit_rank1(data: list[tuple[np.ndarray, np.ndarray]], n_keys: int, s: int, o:
         fit.zero = None if zero is None else sums[2] / sums[3]
     else:
         fit.left, fit.right = p.dense(), q.dense()
-    fit.g, fit.gain, fit.scale = g, gain, gain if o.score_scale == "gain" else 1.0
+    carried = o.average and sums[3] and o.average_weight == "gain"
+    fit.g, fit.gain, fit.scale = g, gain, gain if o.score_scale == "gain" and not carried else 1.0
     return fit
 
 
@@ -295,16 +298,20 @@ def fit_perceptron(data, n_keys: int, s: int, o: Settings) -> Fit:
     return fit
 
 
-def half_step(data, fixed: np.ndarray, s: int, side: str, o: Settings, start: np.ndarray | None = None) -> np.ndarray:
-    """A linear structured SVM in one factor while the other is fixed (scaled to unit length, as
-    the regulariser weighs the product): online dual ascent with clipped steps."""
+def half_step(data, fixed: np.ndarray, s: int, side: str, o: Settings, start: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray | None]:
+    """A linear structured SVM in one factor (and the zero-order part, if set) while the other is
+    fixed, scaled to unit length as the regulariser weighs the product: online dual ascent with
+    clipped steps, averaged over its rounds if set. (factor, zero-order part)."""
     fixed = fixed / max(np.linalg.norm(fixed), 1e-12)
     free = np.zeros((len(fixed), s if side == "left" else s + 1)) if start is None else start.copy()
+    zero = np.zeros((len(fixed), s)) if o.zero_order else None
+    missed, missed_z, t = np.zeros_like(free), np.zeros((len(fixed), s)), 0
     alpha = np.zeros(len(data))
     stale = start is not None  # the dual variables of a given start are unknown
     for _ in range(o.epochs):
         for j, (keys, gold) in enumerate(data):
-            fit = Fit(left=free, right=fixed) if side == "left" else Fit(left=fixed, right=free)
+            t += 1
+            fit = Fit(left=free, right=fixed, zero=zero) if side == "left" else Fit(left=fixed, right=free, zero=zero)
             pots = fit.potentials(keys)
             pred = viterbi(pots)
             if not (pred != gold).any():
@@ -313,15 +320,22 @@ def half_step(data, fixed: np.ndarray, s: int, side: str, o: Settings, start: np
             if not len(k):
                 continue
             proj = np.einsum("kij,kj->ki", d, fixed[k]) if side == "left" else np.einsum("kij,ki->kj", d, fixed[k])
-            sq = float((proj**2).sum())
+            labels = d.sum(axis=2)  # the label counts of the same mistake
+            sq = float((proj**2).sum()) + (float((labels**2).sum()) if o.zero_order else 0.0)
             if sq < 1e-12:
                 continue
-            loss = 1.0 - float((proj * free[k]).sum())
+            loss = 1.0 - float((proj * free[k]).sum()) - (float((labels * zero[k]).sum()) if o.zero_order else 0.0)
             step = min(o.c - (0.0 if stale else alpha[j]), max(loss, 0.0) / sq)
             if step > 0:
                 alpha[j] += step
                 free[k] += step * proj
-    return free
+                missed[k] += (t - 1) * step * proj
+                if zero is not None:
+                    zero[k] += step * labels
+                    missed_z[k] += (t - 1) * step * labels
+    if o.average and t:
+        free, zero = free - missed / t, None if zero is None else zero - missed_z / t
+    return free, zero
 
 
 def fit_alternating(data, n_keys: int, s: int, o: Settings, outer: int = 3, inner: int = 1) -> Fit:
@@ -332,10 +346,12 @@ def fit_alternating(data, n_keys: int, s: int, o: Settings, outer: int = 3, inne
     so = Settings(**{**o.__dict__, "epochs": inner})
     fit = Fit(left=left, right=right)
     for step in range(1, outer + 1):
-        left = half_step(data, right, s, "left", so)
+        left, _ = half_step(data, right, s, "left", so)
         if not np.linalg.norm(left):
             left = constant_factors(n_keys, s)[0]
-        new = half_step(data, left, s, "right", so)
+        new, fit.zero = half_step(data, left, s, "right", so)
+        if o.zero_order:  # the right factor was trained beside a unit left one
+            left = left / np.linalg.norm(left)
         new = new if np.linalg.norm(new) else right
         moved = float(np.linalg.norm(new / np.linalg.norm(new) - right / np.linalg.norm(right)))
         right = new

@@ -101,7 +101,7 @@ def word_spans(labels: np.ndarray) -> set[tuple[int, int]]:
 
 #: What differs between tasks: encoder, spans, and settings that its runs share.
 SEGMENTATION = (encode, word_spans, {})
-CHUNKING = (encode_chunks, chunk_spans, {"zero_order": True, "average": True})
+CHUNKING = (encode_chunks, chunk_spans, {"zero_order": True, "average": True, "average_weight": "gain"})
 
 
 def evaluate(model: K.Fit, data, spans=word_spans) -> dict[str, float]:

@@ -127,3 +127,19 @@ def test_norms_duality_and_shrinkage():
     assert np.isclose(S.schatten(a, 2), np.linalg.norm(a)) and np.isclose(S.ky_fan(a, 3), S.schatten(a, 1))
     assert np.linalg.matrix_rank(S.shrink(a, S.schatten(a, np.inf) + 1)) == 0
     assert S.trace_norm_margin([np.eye(2), 2 * np.eye(2)])[1] > 0
+
+
+def test_gain_weighted_average_is_the_mean_of_scaled_snapshots():
+    d = data()
+    o = dict(epochs=1, zero_order=True)
+    snaps = [K.fit_rank1(d[:t], 6, 2, K.Settings(**o)) for t in range(1, len(d) + 1)]
+    got = K.fit_rank1(d, 6, 2, K.Settings(**o, average=True, average_weight="gain"))
+    mean = lambda side: sum(np.sqrt(m.gain) * getattr(m, side) for m in snaps) / len(snaps)
+    assert np.allclose(got.left, mean("left")) and np.allclose(got.right, mean("right"))
+    assert np.allclose(got.zero, sum(m.zero for m in snaps) / len(snaps)) and got.scale == 1.0
+
+
+def test_alternating_trains_a_zero_order_part():
+    f = K.fit_alternating(data(), 6, 2, K.Settings(epochs=1, zero_order=True, average=True), outer=2)
+    assert f.zero is not None and f.zero.any() and np.isclose(np.linalg.norm(f.left), 1.0)
+    assert f.curve[-1][1] <= 0.5
