@@ -109,15 +109,21 @@ def sigma_hessian(m: np.ndarray, d: int = 0) -> np.ndarray:
     return out
 
 
+def worst_ratio(g: np.ndarray, e: np.ndarray, grid: int = 21) -> float:
+    """Largest ratio of the two leading singular values on the way from g to g + e."""
+    ratio = 0.0
+    for t in np.linspace(0, 1, grid):
+        s = np.linalg.svd(g + t * e, compute_uv=False)
+        ratio = max(ratio, s[1] / s[0] if len(s) > 1 and s[0] > 0 else 0.0)
+    return float(ratio)
+
+
 def second_order_bound(g: np.ndarray, e: np.ndarray, grid: int = 21) -> tuple[float, float, bool]:
     """(value of half sigma1 squared at g + e, upper bound, premise): the bound is the value and
     linear term at g plus 2 l |e|^2 / (1 - ratio), the ratio of the two leading singular values at
     its worst on the way from g to g + e; l is the smaller side."""
     f = lambda x: conjugate(x)
-    ratio = 0.0
-    for t in np.linspace(0, 1, grid):
-        s = np.linalg.svd(g + t * e, compute_uv=False)
-        ratio = max(ratio, s[1] / s[0] if len(s) > 1 and s[0] > 0 else 0.0)
+    ratio = worst_ratio(g, e, grid)
     ok = ratio < 1 - 1e-9
     linear = float((conjugate_gradient(g) * e).sum())
     bound = f(g) + linear + 2 * min(g.shape) * float((e**2).sum()) / (1 - ratio) if ok else float("inf")

@@ -129,3 +129,12 @@ def sessions(rounds: DataFrame, gap: str = "12 hours") -> DataFrame:
 def score_stream(stream: DataFrame, models: DataFrame) -> DataFrame:
     """Stream-static join: each event with the model rows of its user, unknown users kept."""
     return stream.join(models, "user_id", "left")
+
+
+def pair_stream(first: DataFrame, second: DataFrame, within: str = "1 hour") -> DataFrame:
+    """Stream-stream interval join: rows of ``second`` of the same user at most ``within`` after a
+    row of ``first``. Both sides need a watermark on ts, which bounds what each keeps as state."""
+    a = first.select(F.col("event_id").alias("first_id"), F.col("user_id").alias("first_user"), F.col("ts").alias("first_ts"))
+    b = second.select(F.col("event_id").alias("second_id"), "user_id", "ts")
+    near = (F.col("first_user") == F.col("user_id")) & (F.col("ts") >= F.col("first_ts")) & (F.col("ts") <= F.col("first_ts") + F.expr(f"INTERVAL {within}"))
+    return a.join(b, near).select("first_id", "second_id", "user_id", "first_ts", "ts")

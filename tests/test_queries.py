@@ -5,7 +5,7 @@ from pathlib import Path
 import pytest
 
 SF = "/root/testdata/sf0.001"
-NAMES = ["scan_counts", "sentence_filter", "encode_bies", "gold_feature_counts", "viterbi_path", "delta_step_r4", "matrix_norms", "word_f1", "power_iteration_r4", "session_rate", "join_asof_model", "dominance", "encode_bio", "chunk_f1", "join_range_span", "udtf_spans", "map_sparse_dot", "dual_increment"]
+NAMES = ["scan_counts", "sentence_filter", "encode_bies", "gold_feature_counts", "viterbi_path", "delta_step_r4", "matrix_norms", "word_f1", "power_iteration_r4", "session_rate", "join_asof_model", "dominance", "encode_bio", "chunk_f1", "join_range_span", "udtf_spans", "map_sparse_dot", "dual_increment", "average_factors", "dual_objective_zero", "regret_bound", "join_interval"]
 pytestmark = pytest.mark.skipif(not Path(SF).is_dir(), reason="no test tables")
 
 
@@ -57,3 +57,37 @@ def test_dense_learners_separate_a_planted_matrix():
         assert m != "rank1" or np.linalg.matrix_rank(w, 1e-9) == 1
     with pytest.raises(ValueError):
         dense.fit(xs, ys, "none")
+
+
+def test_bounds_hold_and_ranks_differ(spark):
+    from rankloom.plans import QUERIES
+
+    rows = QUERIES["bound_checks"](spark, SF).collect()
+    assert len(rows) == 10 and all(r["violations"] == 0 and r["premise"] > 0 and r["regret"] <= r["regret_bound"] for r in rows)
+    ranks = QUERIES["average_matrix_rank"](spark, SF).collect()
+    assert all(r["rank_of_mean"] > 1 and r["rank_of_factors"] == 1 for r in ranks)
+
+
+def test_power_steps_agree_from_any_start_and_shrink(spark):
+    from rankloom.plans import QUERIES
+
+    assert all(abs(r["value"] - r["sigma"]) < 1e-3 * r["sigma"] for r in QUERIES["power_init_compare"](spark, SF).collect())
+    moved = {(r["corpus"], r["part"], r["step"]): r["mean_moved"] for r in QUERIES["power_trace"](spark, SF).collect()}
+    assert all(moved[c, p, 8] < moved[c, p, 1] for c, p, s in moved if s == 1)
+
+
+def test_recursive_sql_decodes_as_the_fold(spark):
+    from rankloom.plans.analysis import sql_viterbi_text
+    from rankloom.plans.segment import viterbi_hof
+
+    import numpy as np
+
+    rng = np.random.default_rng(2)
+    cells = [(f"s{k}", i + 1, c, p, int(rng.integers(-2, 3))) for k, n in enumerate((1, 2, 7)) for i in range(n) for c in range(4) for p in ([4] if i == 0 else range(4))]
+    pots = spark.createDataFrame(cells, "seq_id string, pos int, c int, p int, score long")
+    want = {tuple(r) for r in viterbi_hof(pots).select("seq_id", "path", "score").collect()}
+    grids: dict = {}
+    for s, i, _, _, v in cells:
+        grids.setdefault(s, {}).setdefault(i, []).append(v)
+    grid = spark.createDataFrame([(s, [g[i] for i in sorted(g)]) for s, g in grids.items()], "seq_id string, grid array<array<long>>")
+    assert {tuple(r) for r in spark.sql(sql_viterbi_text("{grid}"), grid=grid).select("seq_id", "path", "score").collect()} == want

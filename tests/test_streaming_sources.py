@@ -78,3 +78,19 @@ def test_chunk_labels_and_spans(spark):
     assert spans == {(k, *x) for k, v in got.items() for x in training.chunk_spans(np.array(v))}
     long = spark.createDataFrame([(1, "en", "w " * 250)], docs.schema)
     assert [len(r["tokens"]) for r in C.sequences(long).orderBy("part").collect()] == [100, 100, 50]
+
+
+@needs_tables
+def test_stream_pairs_as_the_batch_join(spark, tmp_path):
+    from pyspark.sql import functions as F
+    from rankloom.plans import QUERIES
+    from rankloom.streaming import rounds as R
+
+    sf = "/root/testdata/sf0.001"
+    raw = spark.read.parquet(f"{sf}/events.parquet")
+    raw.repartition(3).write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(raw.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in")).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "3650 days")
+    pairs = R.pair_stream(stream.where("event_type = 'click'"), stream.where("event_type = 'purchase'"))
+    pairs.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "check")).trigger(availableNow=True).start().awaitTermination()
+    got = {(r["first_id"], r["second_id"]) for r in spark.read.parquet(str(tmp_path / "out")).collect()}
+    assert got == {tuple(r) for r in QUERIES["join_interval"](spark, sf).select("click_id", "purchase_id").collect()} and got
