@@ -1,6 +1,7 @@
 """Edge cases and brute force for the training-data operators."""
 
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -119,3 +120,42 @@ def test_exact_dedup_of_a_path(spark, docs, tmp_path):
     got = exactdedup.dedup_path(spark, str(tmp_path / "d")).collect()
     assert len(got) == len(ROWS)
     assert {r["keep_id"] for r in got if r["doc_id"] in (1, 4)} == {4} and {r["keep_id"] for r in got if r["doc_id"] in (2, 3)} == {3}
+
+
+def test_katz_scores_every_pair_of_words_against_plain_counts(spark):
+    rng = np.random.default_rng(6)
+    # 3,000 words, each after a few of its own: no list of frequent words holds the pairs
+    texts = [" ".join(f"w{x} v{x % 7 if rng.random() < 0.8 else x % 11}" for x in rng.zipf(1.3, 40) % 3000) for _ in range(150)] + [None, "w1 unheard w2"]
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    train = [(t or "").split() for t in texts[:150]]
+    uni, bi = Counter(), Counter()
+    for t in train:
+        uni.update([*t, "$"])
+        bi.update(zip(["^", *t], [*t, "$"], strict=True))
+    tokens, follow = sum(uni.values()), Counter()
+    for (h, _), n in bi.items():
+        follow[h] += n
+
+    def factors(counts):
+        n = Counter(counts.values())
+        common = 6 * n[6] / n[1]
+        ratio = {r: ((r + 1) * n[r + 1] / (r * n[r]) - common) / (1 - common) for r in range(1, 6) if common < 1 and n[r] and n[r + 1]}
+        return {r: x for r, x in ratio.items() if 0 < x <= 1}
+
+    d1, d2 = factors(uni), factors(bi)
+    low = {w: n * d1.get(n, 1) / tokens for w, n in uni.items()}
+    unseen = 1 - sum(low.values())
+    p, weight = {}, {}
+    for h, n in follow.items():
+        mine = {w: c * d2.get(c, 1) / n for (g, w), c in bi.items() if g == h}
+        scale = n / (n + 1) if sum(mine.values()) >= 1 - 1e-12 else 1
+        p |= {(h, w): x * scale for w, x in mine.items()}
+        weight[h] = (1 - scale * sum(mine.values())) / (1 - sum(low[w] for w in mine))
+    want = []
+    for t in texts:
+        w = (t or "").split()
+        want.append(sum(np.log10(p[x] if x in p else weight.get(x[0], 1) * low.get(x[1], unseen)) for x in zip(["^", *w], [*w, "$"], strict=True)))
+    for few in ({}, {"lookup_words": 20, "lookup_pairs": 20}):
+        m = katz.fit(d.where("doc_id < 150"), **few)
+        got = {r["doc_id"]: r["score"] for r in katz.score(d, m, F.lit(False)).collect()}
+        assert np.allclose([got[i] for i in range(len(texts))], want)
