@@ -12,7 +12,9 @@ empty parts that agreement in a non-empty one isn't certain, it publishes the em
 
 A document has ``spare`` published parts at least in common with any document it links with.
 So it leaves its spare - 1 fullest buckets: of the parts that two linked documents share, the
-one with the smallest bucket is among those that both keep. A document with fewer shared
+one with the smallest bucket is among those that both keep. A document that publishes empty parts
+counts on them, but a partner that publishes none may share fewer; what they share is filled, so
+the first leaves empty parts only. Any other document with fewer shared
 parts than ``spare`` links with nothing. Documents with the same set are one member, named by the least
 identifier. The buckets that are left are matched in two passes, so that a group of copies
 doesn't become all its pairs:
@@ -45,6 +47,8 @@ PERCENT = 80
 SKETCH_WORDS = 16
 SPARE = 0.2
 _U = np.uint64
+#: Bit of a key of an empty part, above the bands.
+EMPTY = _U(128)
 
 
 def band_edges(top: int = 1 << 40) -> np.ndarray:
@@ -93,7 +97,8 @@ def shingle_sets(column: pa.Array, n: int = NGRAM) -> Iterator[tuple[int, int, n
 def publish(bounds: np.ndarray, h: np.ndarray, percent: int = PERCENT, keys: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(document, key) of each published part, and (document, band, spare) of each publication:
     of ``spare`` published parts at least one agrees with any linked document's. A key's low
-    byte is its band."""
+    byte is its band, plus EMPTY if the part is empty; spare is negative where empty parts are
+    published, as then only these may be left."""
     size = np.diff(bounds)
     own = np.searchsorted(EDGES, size, side="right") - 1
     docs, bands = [], []
@@ -119,7 +124,7 @@ def publish(bounds: np.ndarray, h: np.ndarray, percent: int = PERCENT, keys: boo
     filled = np.bincount(slot, minlength=parts.sum()) > 0
     empty = parts - np.add.reduceat(filled.astype(np.int64), base)
     sure = parts - differ - empty >= 1
-    spare = np.where(sure, parts - differ - empty, parts - differ)
+    spare = np.where(sure, parts - differ - empty, differ - parts)
     if not keys:
         return doc, np.zeros(0, dtype=np.uint64), doc, band, spare
     word = np.zeros(len(filled), dtype=np.uint64)
@@ -129,7 +134,7 @@ def publish(bounds: np.ndarray, h: np.ndarray, percent: int = PERCENT, keys: boo
     which = np.repeat(np.arange(len(doc)), parts)[where]
     part = (where - base[which]).astype(np.uint64)
     key = mix64(word[where] + mix64(part * _U(0x9E3779B97F4A7C15) + band[which].astype(np.uint64) + _U(1)))
-    key = (key & ~_U(255)) | band[which].astype(np.uint64)
+    key = (key & ~_U(255)) | band[which].astype(np.uint64) | np.where(filled[where], _U(0), EMPTY)
     return doc[which], key, doc, band, spare
 
 
@@ -200,7 +205,8 @@ class ParityJoin:
         by = Window.partitionBy("key")
         keys = self._map(self.named, "keys")
         full = keys.select("key", "id", F.min("id").over(by).alias("least"), F.max("id").over(by).alias("most"), F.count(F.lit(1)).over(by).alias("n"))
-        met = full.where("least < most").select("key", "id", "n", F.col("key").bitwiseAND(F.lit(255)).alias("band"))
+        filled = F.col("key").bitwiseAND(F.lit(int(EMPTY))) == 0
+        met = full.where("least < most").select("key", "id", "n", F.col("key").bitwiseAND(F.lit(255 - int(EMPTY))).alias("band"))
         heads = self.sizes.join(self.copies.where("id > head").select("id").distinct(), "id", "left_anti")
         spare = heads.select("id", F.explode(F.arrays_zip("bands", "spares")).alias("z")).select("id", F.col("z.bands").alias("band"), F.col("z.spares").alias("spare"))
         place = Window.partitionBy("id", "band").orderBy(F.desc("n"))
@@ -208,7 +214,7 @@ class ParityJoin:
         # rank r: r - 1 buckets are fuller; no fuller than the spare-th means that its group of
         # equals reaches place ``spare``
         equals = F.count(F.lit(1)).over(Window.partitionBy("id", "band", "n"))
-        kept = ranked.withColumn("equals", equals).join(spare, ["id", "band"]).where("place + equals - 1 >= spare").select("key", "id")
+        kept = ranked.withColumn("equals", equals).join(spare, ["id", "band"]).where((F.col("spare") < 0) & filled | (F.col("place") + F.col("equals") - 1 >= F.abs("spare"))).select("key", "id")
         return stage(kept.distinct(), "buckets")
 
     def verify(self, pairs: DataFrame) -> DataFrame:

@@ -159,3 +159,13 @@ def test_katz_scores_every_pair_of_words_against_plain_counts(spark):
         m = katz.fit(d.where("doc_id < 150"), **few)
         got = {r["doc_id"]: r["score"] for r in katz.score(d, m, F.lit(False)).collect()}
         assert np.allclose([got[i] for i in range(len(texts))], want)
+
+
+def test_no_link_of_short_sets_is_lost_for_empty_parts(spark):
+    # pairs of 27 shingles that share 24 of 30: some have parts empty on one side only
+    rows = []
+    for i in (486, 731, 2141, 2218, 2362, 4168, 7006, 7730, *range(40)):
+        w = [f"p{i}x{j}" for j in range(31)]
+        rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(w[:28] + [f"p{i}a{j}" for j in range(3)]))]
+    got = jaccardjoin.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert len(got) == 96 and all(r["n_shingles"] == 27 and r["component_id"] == r["doc_id"] // 2 * 2 for r in got)
