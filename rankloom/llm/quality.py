@@ -1,13 +1,14 @@
 """Quality rules whose thresholds come with a guarantee against false rejection.
 
-Each rule measures a text and rejects above (or below) a cutoff. Labelled documents of good
-quality are the holdout: for every stratum, rule and cutoff of a fixed grid, the number of
-good documents that the cutoff rejects is tested against the exact binomial distribution under
-a false-rejection rate of ``risk / rules``. A cutoff is admitted if its p-value is at most
-``delta`` divided by the number of tests (Bonferroni over strata, rules and cutoffs); the
-strictest admitted cutoff is used, provided every looser one is admitted too. So with
-probability 1 - delta no stratum loses more than ``risk`` of its good documents. A stratum
-with too few labels admits none and rejects nothing.
+Each rule measures a text and rejects above a cutoff. The cutoffs of all rules stand in one fixed
+order, from loose to strict and with the rules in turn; a policy is all cutoffs up to a place, so
+each policy rejects what the looser ones do. Labelled documents of good quality are the holdout:
+for every stratum and policy, the number of good documents that it rejects is tested against the
+exact binomial distribution under a false-rejection rate of ``risk``. A policy is admitted if its
+p-value is at most ``delta`` divided by the number of strata and every looser one is admitted too
+(a fixed sequence, whose tests need no share of delta each); the strictest admitted one is used.
+So with probability 1 - delta no stratum loses more than ``risk`` of its good documents. A
+stratum with too few labels (86 if there are four strata) admits none and rejects nothing.
 
 Everything is DataFrame functions. Cases: a null text has no words and fails the base rule; a
 null stratum is a stratum of its own; a document labelled more than once is good only if
@@ -118,30 +119,37 @@ def binomial_tail(k: Column, n: Column, rate: float) -> Column:
     return F.when((n <= 0) | (k >= n * F.lit(rate)), F.lit(1.0)).otherwise(F.least(total, F.lit(1.0)))
 
 
+def chain(rules: Sequence[Rule] = RULES) -> list[tuple[Rule, int]]:
+    """(rule, index of its cutoff) in the order of tightening: by the share of a rule's cutoffs."""
+    return sorted(((r, i) for r in rules for i in range(len(r.cutoffs))), key=lambda x: (x[1] + 1) / len(x[0].cutoffs))
+
+
 def calibrate(measured: DataFrame, labels: DataFrame, key: str = "doc_id", good: Column | None = None, rules: Sequence[Rule] = RULES, risk: float = 0.05, delta: float = 0.05) -> DataFrame:
-    """One row per (stratum, rule, cutoff): n good documents, rejected, p_value, level (what it
-    is tested at) and admitted."""
+    """One row per (stratum, rule, cutoff): its place, n good documents, how many of them the policy
+    up to that place rejects, p_value, level (what it is tested at) and admitted."""
     good = F.col("quality") == 1 if good is None else good
     holdout = labels.select(F.col(key).alias("_id"), F.coalesce(good, F.lit(False)).alias("_good"), good.isNull().alias("_unknown")).groupBy("_id").agg(F.min("_good").alias("_good"), F.max("_unknown").alias("_unknown")).where("_good and not _unknown").select("_id")
     # metrics that the base rule rejects anyway are no evidence for a rule
     held = measured.where("not base_failed").join(holdout, F.col(key) == F.col("_id"), "left_semi")
-    counts = [F.count_if(F.expr(r.metric) > F.lit(float(c))).alias(f"{r.name}_{i}") for r in rules for i, c in enumerate(r.cutoffs)]
-    per = held.groupBy("stratum").agg(F.count(F.lit(1)).alias("n"), *counts)
-    cells = [F.struct(F.lit(r.name).alias("rule"), F.lit(i).alias("step"), F.lit(float(c)).alias("cutoff"), F.col(f"{r.name}_{i}").alias("rejected")) for r in rules for i, c in enumerate(r.cutoffs)]
+    order = chain(rules)
+    fired = F.array_min(F.array(*[F.when(F.expr(r.metric) > F.lit(float(r.cutoffs[i])), F.lit(place)) for place, (r, i) in enumerate(order)]))
+    counts = [F.count_if(F.col("_fired") <= place).alias(f"p_{place}") for place in range(len(order))]
+    per = held.select("stratum", fired.alias("_fired")).groupBy("stratum").agg(F.count(F.lit(1)).alias("n"), *counts)
+    cells = [F.struct(F.lit(r.name).alias("rule"), F.lit(i).alias("step"), F.lit(float(r.cutoffs[i])).alias("cutoff"), F.lit(place).alias("place"), F.col(f"p_{place}").alias("rejected")) for place, (r, i) in enumerate(order)]
     long = per.select("stratum", "n", F.explode(F.array(*cells)).alias("c")).select("stratum", "n", "c.*")
     strata = per.agg(F.count(F.lit(1)).alias("strata"))  # one row
-    level = F.lit(delta) / (F.col("strata") * sum(len(r.cutoffs) for r in rules))
-    tested = long.crossJoin(F.broadcast(strata)).withColumn("p_value", binomial_tail(F.col("rejected"), F.col("n"), risk / len(rules)))
+    level = F.lit(delta) / F.col("strata")
+    tested = long.crossJoin(F.broadcast(strata)).withColumn("p_value", binomial_tail(F.col("rejected"), F.col("n"), risk))
     return tested.withColumn("level", level).withColumn("admitted", F.col("p_value") <= F.col("level")).drop("strata")
 
 
 def thresholds(calibration: DataFrame, rules: Sequence[Rule] = RULES) -> DataFrame:
-    """One row per stratum: the strictest cutoff of each rule of which every looser one is
-    admitted too; null where there is none."""
-    first_bad = F.coalesce(F.min(F.when(~F.col("admitted"), F.col("step"))), F.lit(1 << 30))
-    used = calibration.groupBy("stratum", "rule").agg(first_bad.alias("bad"), F.collect_list(F.struct("step", "cutoff")).alias("c"))
-    chosen = F.array_max(F.transform(F.filter("c", lambda x: x["step"] < F.col("bad")), lambda x: x))["cutoff"]
-    used = used.withColumn("cut", chosen)
+    """One row per stratum: each rule's strictest cutoff before the first place that isn't
+    admitted; null where there is none."""
+    first_bad = calibration.groupBy("stratum").agg(F.coalesce(F.min(F.when(~F.col("admitted"), F.col("place"))), F.lit(1 << 30)).alias("bad"))
+    placed = calibration.alias("c").join(first_bad.alias("b"), F.col("c.stratum").eqNullSafe(F.col("b.stratum"))).select("c.*", "bad")
+    used = placed.groupBy("stratum", "rule").agg(F.max(F.when(F.col("place") < F.col("bad"), F.struct("step", "cutoff"))).alias("c"))
+    used = used.withColumn("cut", F.col("c.cutoff"))
     return used.groupBy("stratum").agg(*[F.max(F.when(F.col("rule") == r.name, F.col("cut"))).alias(f"cut_{r.name}") for r in rules])
 
 

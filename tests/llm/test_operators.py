@@ -169,3 +169,12 @@ def test_no_link_of_short_sets_is_lost_for_empty_parts(spark):
         rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(w[:28] + [f"p{i}a{j}" for j in range(3)]))]
     got = jaccardjoin.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert len(got) == 96 and all(r["n_shingles"] == 27 and r["component_id"] == r["doc_id"] // 2 * 2 for r in got)
+
+
+def test_quality_rules_judge_strata_of_a_hundred_labels(spark):
+    rng = np.random.default_rng(8)
+    text = lambda i, bad: " ".join(("#" * 6 if bad else "") + f"w{x}" for x in rng.integers(0, 9999, 30)) + f" {i}"
+    rows = [(4 * i + k, text(i, i >= 100), lang) for i in range(110) for k, lang in enumerate(("en", "de", "fr", None))]
+    labels = spark.createDataFrame([(r[0], int(r[0] < 400)) for r in rows], "doc_id long, quality int")
+    got = quality.judge(spark.createDataFrame(rows, "doc_id long, text string, lang string"), labels).collect()
+    assert len(got) == 440 and all(r["kept"] == (r["doc_id"] < 400) for r in got)
