@@ -188,7 +188,8 @@ def predict(seqs: DataFrame, model: DataFrame) -> DataFrame:
 
 def predict_joined(seqs: DataFrame, model: DataFrame) -> DataFrame:
     """The same by shuffles alone: potentials of a position are the sum of its keys' outer
-    products, a sequence's potentials meet in one row, and a kernel decodes rows."""
+    products, a sequence's potentials meet in one row, and a kernel decodes rows. Sequences without
+    potentials (no key or no language in the model) get the path of zeros, as by broadcast."""
     from ..functions.text import features
 
     f = features(seqs).select("seq_id", "lang", "pos", "key")
@@ -196,14 +197,15 @@ def predict_joined(seqs: DataFrame, model: DataFrame) -> DataFrame:
     outer = F.flatten(F.transform("left", lambda x: F.transform("right", lambda y: x * y * F.col("gain"))))
     cell = f.join(m, ["lang", "key"]).select("seq_id", "lang", "pos", F.posexplode(outer).alias("cell", "v"))
     pots = cell.groupBy("seq_id", "lang", "pos", "cell").agg(F.sum("v").alias("v")).groupBy("seq_id", "lang", "pos").agg(F.transform(F.array_sort(F.collect_list(F.struct("cell", "v"))), lambda x: x["v"]).alias("v"))
-    rows = pots.groupBy("seq_id", "lang").agg(F.collect_list(F.struct("pos", "v")).alias("rows")).join(seqs.select("seq_id", F.size("tokens").alias("n")), "seq_id")
+    found = pots.groupBy("seq_id").agg(F.collect_list(F.struct("pos", "v")).alias("rows"))
+    rows = seqs.select("seq_id", "lang", F.size("tokens").alias("n")).join(found, "seq_id", "left")
 
     def decode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             paths = []
             for rows, n in zip(pdf["rows"], pdf["n"], strict=True):
                 p = np.zeros((n, 4, 5))
-                for r in rows:
+                for r in rows if rows is not None else ():
                     p[r["pos"] - 1] = np.array(r["v"]).reshape(4, 5)
                 paths.append(K.viterbi(p).tolist())
             yield pd.DataFrame({"seq_id": pdf["seq_id"], "lang": pdf["lang"], "pred": paths})

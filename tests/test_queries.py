@@ -91,3 +91,14 @@ def test_recursive_sql_decodes_as_the_fold(spark):
         grids.setdefault(s, {}).setdefault(i, []).append(v)
     grid = spark.createDataFrame([(s, [g[i] for i in sorted(g)]) for s, g in grids.items()], "seq_id string, grid array<array<long>>")
     assert {tuple(r) for r in spark.sql(sql_viterbi_text("{grid}"), grid=grid).select("seq_id", "path", "score").collect()} == want
+
+
+def test_joined_scoring_keeps_sequences_without_potentials(spark):
+    from rankloom.operators import training
+
+    rows = [("a", "en", list("abcd")), ("b", None, list("abcd")), ("c", "xx", list("abc")), ("d", "en", list("zzzz"))]
+    seqs = spark.createDataFrame(rows, "seq_id string, lang string, tokens array<string>").selectExpr("*", "transform(tokens, t -> 0) AS gold")
+    keys = [(k, [0.1, 0.7, -0.2, 0.3], [0.2, -0.5, 0.9, 0.1, 0.4]) for k in ("0:a", "1:b", "0:c", "-1:b")]
+    model = spark.createDataFrame([("en", k, u, v, 1.5) for k, u, v in keys], training.MODEL_SCHEMA)
+    got, want = ({r["seq_id"]: (r["lang"], r["pred"]) for r in f(seqs, model).collect()} for f in (training.predict_joined, training.predict))
+    assert got == want and len(got) == 4
