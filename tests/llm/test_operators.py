@@ -178,3 +178,21 @@ def test_quality_rules_judge_strata_of_a_hundred_labels(spark):
     labels = spark.createDataFrame([(r[0], int(r[0] < 400)) for r in rows], "doc_id long, quality int")
     got = quality.judge(spark.createDataFrame(rows, "doc_id long, text string, lang string"), labels).collect()
     assert len(got) == 440 and all(r["kept"] == (r["doc_id"] < 400) for r in got)
+
+
+def test_katz_without_training_texts_or_rows(spark, docs):
+    m = katz.fit(docs.limit(0))
+    rows = katz.score(docs, m, F.lit(False)).collect()
+    assert len(rows) == len(ROWS) and all(r["n_known"] == 0 and r["train_tokens"] == 0 for r in rows)
+    assert all(np.isclose(r["score"], r["n_tokens"] * np.log10(0.5)) for r in rows)
+    assert katz.score(docs.limit(0), katz.fit(docs), F.lit(False)).count() == 0
+
+
+def test_katz_base_columns_against_plain_counts(spark, docs):
+    held = katz.held_out()
+    texts = [(r[0], (r[1] or "").split()) for r in ROWS]
+    learnt = Counter(w for i, t in texts for w in [*t, "$"] if zlib.crc32(str("" if i is None else i).encode()) % 7 != 2)
+    total, kinds = sum(learnt.values()), len(learnt)
+    want = sorted((str(i), len(t) + 1, sum(learnt[w] > 0 for w in [*t, "$"]), round(sum(np.log10((learnt[w] + 1) / (total + kinds + 1)) for w in [*t, "$"]), 9)) for i, t in texts)
+    got = katz.score(docs, katz.fit(docs.where(~held), lookup_words=2, lookup_pairs=1, bucket_tokens=50), held).collect()
+    assert want == sorted((str(r["doc_id"]), r["n_tokens"], r["n_known"], round(r["base_score"], 9)) for r in got)
