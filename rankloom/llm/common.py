@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, DataFrameWriter, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,11 +20,13 @@ FILTER_CELLS = 1 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or a folder of our own where
-    the session names none (tests, local mode)."""
+    """The folder all executors share: spark.checkpoint.dir, or in local mode a folder of our own
+    where the session names none. On a cluster there is no such folder to make up."""
     known = spark.conf.get("spark.checkpoint.dir", None)
     if known:
         return known
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     own = spark.conf.get("spark.rankloom.dir", None)
     if not own:
         own = "file://" + tempfile.mkdtemp(prefix="rankloom-")
@@ -38,9 +43,47 @@ def new_path(spark: SparkSession, label: str) -> str:
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Keep what is handed to a Python worker at once to about a megabyte or two of text (a
-    setting of the session, not of the cluster)."""
+    """Keep what is handed to a Python worker at once to about two megabytes, whatever the rows'
+    length (settings of the session, not of the cluster; plans read them when they run)."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "512")
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(2 << 20))
+
+
+def tidied(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """A batch function that hands freed memory back to the system when its task ends: workers
+    live on, and what one stage needed for a moment should not count against the next."""
+
+    def run(batches: Iterator) -> Iterator:
+        try:
+            yield from work(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+            if trim:
+                trim(0)
+
+    return run
+
+
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """The names, or longer ones where the table has such columns (in any case)."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
+def all_of(df: DataFrame) -> list[Column]:
+    """Every column by its quoted name."""
+    return [F.col(quoted(c)) for c in df.columns]
+
+
+def quoted(name: str) -> str:
+    return "`" + name.replace("`", "``") + "`"
 
 
 def stage(df: DataFrame, label: str, *partition_by: str) -> DataFrame:
@@ -85,9 +128,11 @@ def _cell(key: str) -> Column:
 def near_semi(df: DataFrame, keys: DataFrame, key: str, anti: bool = False) -> DataFrame:
     """Rows of ``df`` whose key shares a hash cell with a key of ``keys``: a superset of the
     semi-join (``anti``: its exact complement) that moves no row of ``df``. What is broadcast
-    holds FILTER_CELLS longs at most, however many keys there are."""
-    cells = F.broadcast(keys.select(_cell(key).alias("_cell")).distinct())
-    return df.withColumn("_cell", _cell(key)).join(cells, "_cell", "left_anti" if anti else "left_semi").drop("_cell")
+    holds FILTER_CELLS longs at most, however many keys there are; with many more keys than cells
+    nothing is left out, so an exact join must follow where exactness matters."""
+    (cell,) = fresh(df, "_cell")
+    cells = F.broadcast(keys.select(_cell(key).alias(cell)).distinct())
+    return df.withColumn(cell, _cell(key)).join(cells, cell, "left_anti" if anti else "left_semi").drop(cell)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
