@@ -1,4 +1,8 @@
-"""Connected components of a link table by alternating star contractions."""
+"""Connected components of a link table by alternating star contractions.
+
+Cases: a link with a null end says nothing and is left out; no links give no rows; self-links and
+repeated links change nothing; an identifier without links has no row. Other columns are ignored.
+"""
 
 from __future__ import annotations
 
@@ -23,7 +27,7 @@ def _small(edges: DataFrame) -> DataFrame:
 def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(id, component): each linked identifier with the least one reachable from it, itself
     included. Every round leaves a table in the shared folder; the driver sees a count and a sum
-    of hashes only. Self-links and repeated links change nothing."""
+    of hashes only."""
     edges = links.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
     edges, mark = stage(edges, "edges"), None
     while True:

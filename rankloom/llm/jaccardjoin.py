@@ -15,8 +15,8 @@ So it leaves its spare - 1 fullest buckets: of the parts that two linked documen
 one with the smallest bucket is among those that both keep. A document that publishes empty parts
 counts on them, but a partner that publishes none may share fewer; what they share is filled, so
 the first leaves empty parts only. Any other document with fewer shared
-parts than ``spare`` links with nothing. Documents with the same set are one member, named by the least
-identifier. The buckets that are left are matched in two passes, so that a group of copies
+parts than ``spare`` links with nothing. Documents with the same set are one member, named by the
+least identifier, and only it publishes, so exact copies never fill a bucket. The buckets that are left are matched in two passes, so that a group of copies
 doesn't become all its pairs:
 1. every member with the bucket's least one; links found merge into components;
 2. members of different components that still share a bucket.
@@ -26,7 +26,7 @@ between components is lost, whatever the sizes.
 Cases: A-Z are lower-cased; with fewer words than n the whole sequence is the one n-gram; a text
 without words, or null, has the empty set and links with nothing; an identifier names one
 document (rows that repeat it share a component); an empty table gives an empty result; other
-columns are ignored. Sets are hashes of 64 bits.
+columns are ignored. N-grams are hashes of 64 bits; sets are held equal by 128 bits and their size.
 """
 
 from __future__ import annotations
@@ -38,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import near_semi, small_batches, stage
+from .common import near_semi, small_batches, stage, tidied
 from .components import components
 from .wordkernel import gram_hashes, mix64, signed, word_chunks
 
@@ -148,9 +148,9 @@ def sketch(bounds: np.ndarray, h: np.ndarray) -> np.ndarray:
     return out
 
 
-def set_hashes(bounds: np.ndarray, h: np.ndarray) -> np.ndarray:
+def set_hashes(bounds: np.ndarray, h: np.ndarray, seed: int = 0x51ED27) -> np.ndarray:
     """A hash of each whole set."""
-    total = np.concatenate([np.zeros(1, dtype=np.uint64), np.cumsum(mix64(h + _U(0x51ED27)))])
+    total = np.concatenate([np.zeros(1, dtype=np.uint64), np.cumsum(mix64(h + _U(seed)))])
     return mix64(total[bounds[1:]] - total[bounds[:-1]] + np.diff(bounds).astype(np.uint64))
 
 
@@ -168,8 +168,8 @@ def _mapper(n: int, percent: int, kind: str):
                     _, _, d, band, spare = publish(bounds, h, percent, keys=False)
                     order = np.argsort(d, kind="stable")
                     per = np.bincount(d, minlength=b - a)
-                    cols = [mine, size, _lists(signed(sketch(bounds, h)), np.full(b - a, SKETCH_WORDS)), _lists(band[order], per), _lists(spare[order], per), signed(set_hashes(bounds, h))]
-                    names = ["id", "n", "sketch", "bands", "spares", "same"]
+                    cols = [mine, size, _lists(signed(sketch(bounds, h)), np.full(b - a, SKETCH_WORDS)), _lists(band[order], per), _lists(spare[order], per), signed(set_hashes(bounds, h)), signed(set_hashes(bounds, h, 0x2C9277B5))]
+                    names = ["id", "n", "sketch", "bands", "spares", "same", "same2"]
                 elif kind == "keys":
                     d, key, *_ = publish(bounds, h, percent)
                     cols, names = [signed(key), mine[d]], ["key", "id"]
@@ -177,10 +177,10 @@ def _mapper(n: int, percent: int, kind: str):
                     cols, names = [mine, _lists(signed(h), size)], ["id", "set"]
                 yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c) for c in cols], names=names)
 
-    return run
+    return tidied(run)
 
 
-_SCHEMA = {"sizes": "id long, n long, sketch array<long>, bands array<long>, spares array<long>, same long", "keys": "key long, id long", "sets": "id long, set array<long>"}
+_SCHEMA = {"sizes": "id long, n long, sketch array<long>, bands array<long>, spares array<long>, same long, same2 long", "keys": "key long, id long", "sets": "id long, set array<long>"}
 
 
 class ParityJoin:
@@ -192,9 +192,9 @@ class ParityJoin:
         self.named = self.docs.where(F.col("id").isNotNull())
         self.n, self.percent = n, percent
         self.sizes = stage(self._map(self.named, "sizes"), "sizes")
-        heads = self.sizes.where("n > 0").groupBy("n", "same").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("copies"))
+        heads = self.sizes.where("n > 0").groupBy("n", "same", "same2").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("copies"))
         # sets that occur once need no entry: their documents are their own heads
-        self.copies = stage(self.sizes.join(heads.where("copies > 1"), ["n", "same"]).select("id", "head"), "copies")
+        self.copies = stage(self.sizes.join(heads.where("copies > 1"), ["n", "same", "same2"]).select("id", "head"), "copies")
 
     def _map(self, rows: DataFrame, kind: str) -> DataFrame:
         return rows.mapInArrow(_mapper(self.n, self.percent, kind), _SCHEMA[kind])
@@ -203,11 +203,14 @@ class ParityJoin:
         """(key, id) of the buckets that decide: of a document's in a band, those no fuller than
         its ``spare``-th fullest."""
         by = Window.partitionBy("key")
-        keys = self._map(self.named, "keys")
+        spent = self.copies.where("id > head").select("id").distinct()
+        # texts that share no cell with a copy aren't moved
+        first = near_semi(self.named, spent, "id", anti=True).unionByName(near_semi(self.named, spent, "id").join(spent, "id", "left_anti"))
+        keys = self._map(first, "keys")
         full = keys.select("key", "id", F.min("id").over(by).alias("least"), F.max("id").over(by).alias("most"), F.count(F.lit(1)).over(by).alias("n"))
         filled = F.col("key").bitwiseAND(F.lit(int(EMPTY))) == 0
         met = full.where("least < most").select("key", "id", "n", F.col("key").bitwiseAND(F.lit(255 - int(EMPTY))).alias("band"))
-        heads = self.sizes.join(self.copies.where("id > head").select("id").distinct(), "id", "left_anti")
+        heads = self.sizes.join(spent, "id", "left_anti")
         spare = heads.select("id", F.explode(F.arrays_zip("bands", "spares")).alias("z")).select("id", F.col("z.bands").alias("band"), F.col("z.spares").alias("spare"))
         place = Window.partitionBy("id", "band").orderBy(F.desc("n"))
         ranked = met.withColumn("place", F.rank().over(place)).withColumn("all", F.count(F.lit(1)).over(Window.partitionBy("id", "band")))
