@@ -8,8 +8,9 @@ nothing once settled. A level that has FAN_IN runs is compacted into one run of
 Cases: a null or empty text is one empty line; lines whose key is shorter than ``min_chars``
 are never dropped; a line repeated within a document counts once, and all its copies go;
 rows alike in
-identifier and text are one document, other rows documents of their own; an empty table gives an empty result. Other
-columns pass through ``clean`` unchanged.
+identifier and text are one document, other rows documents of their own; an empty table gives an
+empty result. Other columns pass through ``clean`` unchanged, whatever their names, but those that
+are called as its three results, which these replace.
 """
 
 from __future__ import annotations
@@ -17,12 +18,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLANK, ascii_lower, near_semi, new_path, stage, write
+from .common import BLANK, all_of, ascii_lower, fresh, near_semi, new_path, stage, write
 
 FAN_IN = 4
 MIN_DOCS = 10
 MIN_CHARS = 1
 BATCHES = 4
+SALTS = 8
 _HASH = ("h1", "h2")
 
 
@@ -92,37 +94,49 @@ class LineRuns:
             self.levels[level].append(run)
 
 
+def without(found: Column, gone: Column) -> Column:
+    """An array without the places in a sorted array: the stretches between these, one after
+    another, so that a text of very many lines takes time in proportion."""
+    last = lambda i: F.coalesce(F.get(gone, i - 1), F.lit(-1))
+    stretch = lambda a, i: F.slice(a, last(i) + 2, F.coalesce(F.get(gone, i), F.size(a)) - last(i) - 1)
+    # the array is made once, where a plain reference would be inlined in every stretch
+    return F.transform(F.array(found), lambda a: F.flatten(F.transform(F.sequence(F.lit(0), F.size(gone)), lambda i: stretch(a, i))))[0]
+
+
 def row_identity(key: str, text: str) -> Column:
     return F.struct(F.col(key).alias("k"), F.xxhash64(text).alias("h"))
 
 
 def line_table(docs: DataFrame, key: str = "doc_id", text: str = "text", min_chars: int = MIN_CHARS) -> DataFrame:
-    """_id, pos, h1, h2 of every line; the hash is null where the key is too short."""
+    """_id, pos, h1, h2 of every line whose key is long enough."""
     found = docs.select(row_identity(key, text).alias("_id"), F.posexplode(F.transform(lines(text), line_key)).alias("pos", "_key"))
-    long_enough = F.when(F.char_length("_key") >= min_chars, F.col("_key"))
-    hashes = [F.when(long_enough.isNotNull(), h).alias(n) for h, n in zip(key_hash(F.col("_key")), _HASH, strict=True)]
-    return found.select("_id", "pos", *hashes)
+    return found.where(F.char_length("_key") >= min_chars).select("_id", "pos", *key_hash(F.col("_key")))
 
 
-def clean(docs: DataFrame, key: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, min_chars: int = MIN_CHARS, batches: int = BATCHES) -> DataFrame:
-    """The documents with ``_kept`` (their text without the lines found in min_docs documents or
-    more; null if nothing goes), ``_n_lines`` and ``_n_dropped``."""
+def clean(docs: DataFrame, key: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, min_chars: int = MIN_CHARS, batches: int = BATCHES, names: tuple[str, str, str] = ("_kept", "_n_lines", "_n_dropped")) -> DataFrame:
+    """The documents with their text without the lines found in min_docs documents or more (null if
+    nothing goes), their number of lines, and how many of these go; ``names`` names the three."""
     number = F.pmod(F.xxhash64(F.lit(5), "_id"), F.lit(batches)).cast("int")
     keys = stage(line_table(docs, key, text, min_chars).withColumn("_batch", number), "line-keys", "_batch")
     runs = LineRuns(docs.sparkSession, min_docs=min_docs)
     for b in range(batches):
-        runs.append(keys.where((F.col("_batch") == b) & F.col("h1").isNotNull()).select("_id", *_HASH).distinct())
-    settled = runs.settled().withColumn("_gone", F.lit(True))
-    flags = F.array_sort(F.collect_set(F.struct("pos", F.coalesce("_gone", F.lit(False)).alias("gone")))).alias("_flags")
-    hits = keys.join(settled, list(_HASH), "left").groupBy("_id").agg(F.max("_gone").alias("_any"), flags)
-    hits = stage(hits.where("_any").drop("_any"), "line-hits")
+        runs.append(keys.where(F.col("_batch") == b).select("_id", *_HASH).distinct())
+    # a line that a large share of all documents holds is joined in SALTS parts
+    salt = F.pmod(F.xxhash64(F.lit(11), "_id"), F.lit(SALTS)).cast("int")
+    settled = runs.settled().select(*_HASH, F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("_salt"))
+    gone = keys.withColumn("_salt", salt).join(settled, [*_HASH, "_salt"])
+    hits = stage(gone.groupBy("_id").agg(F.array_sort(F.collect_set("pos")).alias("_gone")), "line-hits")
+
+    ident, places, rest = fresh(docs, "_id", "_gone", "_rest")
+    kept, n_lines, n_dropped = names
     total = F.size(lines(text)).cast("long")
-    tagged = docs.withColumn("_id", row_identity(key, text))
+    own = [c for c, name in zip(all_of(docs), docs.columns, strict=True) if name not in names]
+    tagged = docs.withColumn(ident, row_identity(key, text))
+    hits = hits.select(F.col("_id").alias(ident), F.col("_gone").alias(places))
     # only the documents that share a cell with an affected one are moved
-    still = near_semi(tagged, hits, "_id", anti=True).withColumn("_kept", F.lit(None).cast("string")).withColumn("_n_lines", total).withColumn("_n_dropped", F.lit(0).cast("long"))
-    moved = near_semi(tagged, hits, "_id").join(hits, "_id", "left")
-    rest = F.when(F.col("_flags").isNotNull(), F.filter(lines(text), lambda _, i: ~F.col("_flags")[i]["gone"]))
-    moved = moved.withColumn("_rest", rest).withColumn("_n_lines", total)
-    moved = moved.withColumn("_n_dropped", F.when(F.col("_rest").isNull(), F.lit(0)).otherwise(F.col("_n_lines") - F.size("_rest")).cast("long"))
-    moved = moved.withColumn("_kept", F.when(F.col("_n_dropped") > 0, F.array_join("_rest", "\n"))).drop("_flags", "_rest")
-    return still.drop("_id").unionByName(moved.drop("_id").select(still.drop("_id").columns))
+    still = near_semi(tagged, hits, ident, anti=True).select(*own, F.lit(None).cast("string").alias(kept), total.alias(n_lines), F.lit(0).cast("long").alias(n_dropped))
+    left = F.when(F.col(places).isNotNull(), without(lines(text), F.col(places)))
+    moved = near_semi(tagged, hits, ident).join(hits, ident, "left").withColumn(rest, left)
+    fewer = F.when(F.col(rest).isNull(), F.lit(0)).otherwise(F.size(lines(text)) - F.size(rest)).cast("long")
+    moved = moved.select(*own, F.when(F.col(rest).isNotNull(), F.array_join(rest, "\n")).alias(kept), total.alias(n_lines), fewer.alias(n_dropped))
+    return still.unionByName(moved)
