@@ -23,6 +23,10 @@ _LEAN = "spark.sql.streaming.stateStore.rocksdb.allowFAllocate"
 _ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
+#: Files of a micro-batch; later ones meet the state that earlier ones left.
+FILES_AT_ONCE = 1_000
+
+
 def normalised(text: str = "text"):
     return ascii_lower(F.coalesce(F.col(text), F.lit("")))
 
@@ -66,7 +70,7 @@ def decide(docs: DataFrame, state: DataFrame, key: str = "doc_id", text: str = "
     groups; whole texts are compared within every group of two or more."""
     rows = docs.select(F.col(key).alias(key), F.unhex(F.sha2(normalised(text), 256)).alias("digest"), normalised(text).alias("_body"))
     hits = state.where("group_size > 1").select("digest")
-    by_text = near_semi(rows, hits, "digest").groupBy("digest", "_body").agg(F.count(F.lit(1)).alias("_n"))
+    by_text = near_semi(rows, hits, "digest").join(hits, "digest", "left_semi").groupBy("digest", "_body").agg(F.count(F.lit(1)).alias("_n"))
     clashing = by_text.groupBy("digest").agg(F.count(F.lit(1)).alias("_texts")).where("_texts > 1").select("digest")
     result = rows.drop("_body").join(state.select("digest", "keep_id", "group_size"), "digest")
     if not clashing.isEmpty():
@@ -81,13 +85,14 @@ def decide(docs: DataFrame, state: DataFrame, key: str = "doc_id", text: str = "
     )
 
 
-def dedup_path(spark: SparkSession, path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Stream a parquet path through a fresh state and decide every row."""
+def dedup_path(spark: SparkSession, path: str, key: str = "doc_id", text: str = "text", files_at_once: int = FILES_AT_ONCE) -> DataFrame:
+    """Stream a parquet path through a fresh state, ``files_at_once`` of its files a micro-batch, and
+    decide every row."""
     docs = spark.read.parquet(path)
     if docs.limit(1).count() == 0:
         return docs.select(F.col(key).alias(key), F.lit(None).cast("long").alias("keep_id"), F.lit(0).cast("long").alias("group_size"), F.lit(True).alias("kept"), F.lit("").alias("text_sha256"))
     # a pattern, since the stream source takes a plain path for a folder, and a table may be one file
-    arrivals = spark.readStream.schema(docs.schema).parquet(f"{path[:-1]}[{path[-1]}]")
+    arrivals = spark.readStream.schema(docs.schema).option("maxFilesPerTrigger", files_at_once).parquet(f"{path[:-1]}[{path[-1]}]")
     out = new_path(spark, "dedup-entries")
     run_stream(arrivals, new_path(spark, "dedup-state"), out, key, text)
     return decide(docs, state_table(spark, out), key, text)
