@@ -12,7 +12,8 @@ equals) is its anchor, so equal windows share their anchor's text and its place
 
 The words that repeated windows cover are the maximal repeats of at least ``length`` words.
 No pair of occurrences is ever made: matches are counts by hash, added up before each shuffle,
-and only documents that hold a repeated anchor are moved. Hashes have 64 bits.
+and only documents that hold a repeated anchor are moved. Anchors have hashes of 64 bits; runs and
+windows, which are matched beside their anchor, of 128.
 
 Cases: a null, empty or short text has no windows; a window may repeat within its document,
 overlapping itself; repeated rows are each other's copies; an empty table gives an empty
@@ -29,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANK, near_semi, small_batches, stage, word_count
+from .common import BLANK, near_semi, small_batches, stage, tidied, word_count
 from .wordkernel import Words, gram_hashes, mix64, signed, word_chunks
 
 LENGTH = 35
@@ -97,7 +98,7 @@ def _each_chunk(schema: pa.Schema, work: Callable, length: int, seed: int) -> Ca
                 if len(cols[0]):
                     yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
 
-    return run
+    return tidied(run)
 
 
 def _rows(batch: pa.RecordBatch) -> np.ndarray:
@@ -135,7 +136,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> D
     split = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("anchor")
     opened = kinds.join(split, "anchor", "left_semi").select(F.col("one._row").alias("_row"), F.struct(F.col("one.at").alias("at"), F.col("m").alias("m")).alias("o"))
     opened = stage(opened.groupBy("_row").agg(F.collect_set("o").alias("_open")), "opened")
-    third = pa.schema([("gram", pa.int64()), ("m", pa.int64()), ("_row", pa.int64()), ("at", pa.int64())])
+    third = pa.schema([("anchor", pa.int64()), ("gram", pa.int64()), ("m", pa.int64()), ("_row", pa.int64()), ("at", pa.int64())])
 
     def windows(batch, w, runs):
         lists = batch.column(batch.schema.get_field_index("_open"))
@@ -147,13 +148,14 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> D
         hit = np.flatnonzero(place >= 0)
         size = runs.size[hit]
         step = np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
-        return signed(runs.grams)[np.repeat(runs.start[hit], size) + step], np.repeat(m[order][place[hit]], size), np.repeat(_rows(batch)[runs.doc[hit]], size), np.repeat(runs.local[hit], size) + step
+        return np.repeat(signed(runs.anchor)[hit], size), signed(runs.grams)[np.repeat(runs.start[hit], size) + step], np.repeat(m[order][place[hit]], size), np.repeat(_rows(batch)[runs.doc[hit]], size), np.repeat(runs.local[hit], size) + step
 
     moved = near_semi(docs, opened, "_row").join(opened, "_row")
-    grams = stage(moved.mapInArrow(_each_chunk(third, windows, length, seed), "gram long, m long, _row long, at long"), "grams")
-    twice = grams.groupBy("gram").agg(F.sum("m").alias("m")).where("m > 1").select("gram")
+    grams = stage(moved.mapInArrow(_each_chunk(third, windows, length, seed), "anchor long, gram long, m long, _row long, at long"), "grams")
+    # equal windows have equal anchors, so both hashes must agree: 128 bits
+    twice = grams.groupBy("anchor", "gram").agg(F.sum("m").alias("m")).where("m > 1").select("anchor", "gram")
     # windows of a run that recurs as a whole are in ``whole`` already
-    single = grams.where("m = 1").join(twice, "gram", "left_semi").select("_row", "at", F.lit(1).cast("long").alias("n"))
+    single = grams.where("m = 1").join(twice, ["anchor", "gram"], "left_semi").select("_row", "at", F.lit(1).cast("long").alias("n"))
     return whole.unionByName(single).groupBy("_row").agg(F.collect_set(F.struct("at", "n")).alias("_spans"))
 
 
@@ -203,5 +205,5 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", len
                 yield pa.RecordBatch.from_arrays(cols, names=["_id", "n_words", "n_removed", "kept_sha256"] + ["kept_text"] * with_text)
 
     moved = near_semi(rows, spans, "_row").join(spans, "_row", "left")
-    done = moved.mapInArrow(cut, f"_id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text)
+    done = moved.mapInArrow(tidied(cut), f"_id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text)
     return still.unionByName(done).withColumnRenamed("_id", key)
