@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import small_batches, stage
+from .common import small_batches, stage, tidied
 from .wordkernel import text_buffers
 
 WINDOW = 2048
@@ -30,8 +30,9 @@ END_ID = 1
 #: Marks that may follow a run of letters within a word.
 MARKS = ".,;:!?|#$%&*"
 GROUP_WINDOWS = 2000
-#: Words whose ids a worker remembers; the memory is emptied when full.
-CACHE_WORDS = 500_000
+#: Words whose ids a worker remembers, twice: when the newer half is full it becomes the older one,
+#: so frequent words stay. A word takes about 200 bytes.
+CACHE_WORDS = 60_000
 
 
 class RoomTree:
@@ -94,6 +95,7 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(tokenizer)
         self.known: dict[bytes, bytes] = {}
+        self.older: dict[bytes, bytes] = {}
         self.parts: dict[str, bytes] = {}
         vocab = self.tokenizer.get_vocab()
         self.ends = np.zeros(max(vocab.values()) + 1, dtype=bool)
@@ -143,12 +145,12 @@ class WordEncoder:
 
     def ids(self, texts: list[bytes]) -> list[bytes]:
         split = [t.split() for t in texts]
-        known = self.known
-        new = [w for w in set().union(*split) if w not in known]
-        if len(known) + len(new) > CACHE_WORDS:
-            known.clear()
-            new = list(set().union(*split))
-        self.learn(new)
+        words = set().union(*split)
+        if len(self.known) > CACHE_WORDS:
+            self.known, self.older = {}, self.known
+        known, older = self.known, self.older
+        known.update((w, older[w]) for w in words if w in older and w not in known)
+        self.learn([w for w in words if w not in known])
         return [b"".join(map(known.__getitem__, words)) for words in split]
 
 
@@ -190,7 +192,7 @@ def pieces(docs: DataFrame, tokenizer: str, window: int = WINDOW, key: str = "do
                 at = to
 
     spark_schema = "_id long, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids
-    got = docs.select(F.col(key).cast("long").alias("_id"), F.col(text).alias("text")).mapInArrow(cut, spark_schema)
+    got = docs.select(F.col(key).cast("long").alias("_id"), F.col(text).alias("text")).mapInArrow(tidied(cut), spark_schema)
     return got.withColumnRenamed("_id", key)
 
 
