@@ -12,7 +12,8 @@ of each, spread over the whole text. Every window of every text is classified.
 Cases: a null text, or one without a letter, is ``und`` with score 0; without any labelled row
 every text is ``und``; very long texts are read window by window; ties go to the label that
 sorts first; repeated rows are predicted each; an empty table gives an empty result. Neither
-the identifier nor any other column is an input of a prediction.
+the identifier nor any other column is an input of a prediction; columns may have any names, and
+carried ones that are called as the two results call for other ``names`` of these.
 """
 
 from __future__ import annotations
@@ -25,8 +26,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
-from .common import small_batches
+from .common import quoted, small_batches, tidied
 from .wordkernel import LOWER, text_buffers
 
 WINDOW = 256
@@ -34,6 +36,8 @@ WIDTHS = (2, 3, 4)
 FILTERS = 16
 EMBED = 8
 UNKNOWN = "und"
+#: Windows that are classified at once.
+BATCH = 256
 _LETTER = re.compile(r"[^\W\d_]")
 
 
@@ -160,12 +164,14 @@ def fit(docs: DataFrame, key: str = "doc_id", text: str = "text", label: str = "
     return train(np.array(x), np.array(y), labels) if x else None
 
 
-def predict(docs: DataFrame, net: ByteNet | None, key: str = "doc_id", text: str = "text", carry: tuple[str, ...] = ()) -> DataFrame:
-    """key, lang_pred, score (and ``carry`` columns unchanged) of every row."""
+def predict(docs: DataFrame, net: ByteNet | None, key: str = "doc_id", text: str = "text", carry: tuple[str, ...] = (), names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """key, lang_pred, score (called ``names``; and ``carry`` columns unchanged) of every row."""
     spark = docs.sparkSession
     small_batches(spark)
     kept = [key, *[c for c in carry if c != key]]
-    base = docs.select(*kept, F.col(text).alias("_text"))
+    # plain names while Python has the columns, as theirs may need quoting
+    base = docs.select(*[F.col(quoted(c)).alias(f"c{i}") for i, c in enumerate(kept)], F.col(text).alias("body"))
+    plain = base.columns[:-1]
     shared = spark.sparkContext.broadcast(net)  # a fixed number of weights
 
     def classify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -173,7 +179,7 @@ def predict(docs: DataFrame, net: ByteNet | None, key: str = "doc_id", text: str
         tables = model.tables() if model else []
         step = WINDOW - max(WIDTHS) + 1
         for batch in batches:
-            column = batch.column(batch.schema.get_field_index("_text"))
+            column = batch.column(len(kept))
             n = len(column)
             pred, score = [UNKNOWN] * n, np.zeros(n)
             ok = np.array([s is not None and _LETTER.search(s) is not None for s in column.to_pylist()], dtype=bool) & bool(model)
@@ -183,18 +189,18 @@ def predict(docs: DataFrame, net: ByteNet | None, key: str = "doc_id", text: str
                 b = max(a + 1, int(np.searchsorted(bounds, bounds[a] + (1 << 17), side="right")) - 1)
                 x, owner, size = windows(LOWER[data[bounds[a] : bounds[b]]], bounds[a : b + 1] - bounds[a], step)
                 total, weight = np.zeros((b - a, len(model.labels))), np.zeros(b - a)
-                for s in range(0, len(x), 512):
-                    act = np.maximum(pooled(tables, x[s : s + 512]) + model.bias, 0)
-                    prob = _softmax(act @ model.out + model.out_bias) * size[s : s + 512, None]
-                    np.add.at(total, owner[s : s + 512], prob)
+                for s in range(0, len(x), BATCH):
+                    act = np.maximum(pooled(tables, x[s : s + BATCH]) + model.bias, 0)
+                    prob = _softmax(act @ model.out + model.out_bias) * size[s : s + BATCH, None]
+                    np.add.at(total, owner[s : s + BATCH], prob)
                 np.add.at(weight, owner, size)
                 best = total.argmax(axis=1)
                 for i in np.flatnonzero(ok[a:b]):
                     pred[a + i] = model.labels[best[i]]
                     score[a + i] = min(1.0, total[i, best[i]] / max(weight[i], 1))
                 a = b
-            cols = [batch.column(batch.schema.get_field_index(c)) for c in kept]
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(pred, pa.string()), pa.array(score)], names=[*kept, "lang_pred", "score"])
+            cols = [batch.column(i) for i in range(len(kept))]
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(pred, pa.string()), pa.array(score)], names=[*plain, "pred", "score"])
 
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in (base.schema[c] for c in kept))
-    return base.mapInArrow(classify, f"{fields}, lang_pred string, score double")
+    schema = StructType([*base.schema.fields[:-1], StructField("pred", StringType()), StructField("score", DoubleType())])
+    return base.mapInArrow(tidied(classify), schema).toDF(*kept, *names)

@@ -12,7 +12,8 @@ words miss its target by less than one document.
 Cases: a null text has size 0; null is a source of its own and comes last; a source or table
 without words has target 0 and takes nothing; repeated rows are documents of their own;
 reruns give the same result, since every draw is a hash of the two rows and the seed. Ties in
-size are ordered by identifier. Columns other than the three named are carried along if asked.
+size are ordered by identifier. ``mix`` ignores columns other than the three named, but for narrow
+ones to carry along; ``mixed_rows`` keeps all, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import broadcast_if_small, stage, word_count
+from .common import all_of, broadcast_if_small, fresh, near_semi, quoted, stage, word_count
 from .wordkernel import mix64
 
 WEIGHTS = (5.0, 2.0, 1.0)
@@ -136,3 +137,18 @@ def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, repeats: int = MAX_
         left = rounded.where(open_).withColumn("_block", F.pmod(F.col("_block"), F.lit(blocks)))
     copies = (F.col("_whole") + F.round("_p")).cast("long")
     return done.select(F.col("_id").alias(key), "source", "size", "source_size", "target", copies.alias("copies"), *[F.col(f"_carry_{c}").alias(c) for c in carry if c not in (key, source)])
+
+
+def mixed_rows(docs: DataFrame, weights: Sequence[float] = WEIGHTS, repeats: int = MAX_REPEATS, seed: int = 17, key: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
+    """The rows of ``docs``, each as often as the mix takes it. Copies are decided on identifiers,
+    sources and sizes alone; whole rows move once, to meet their decision. Rows are told apart by
+    128 bits of hash over all columns; rows alike in all of them share their copies."""
+    a, b, n, taken, copy = fresh(docs, "row_a", "row_b", "alike", "taken", "copy")
+    every = [x for c in docs.columns for x in (F.col(quoted(c)).isNull(), F.col(quoted(c)))]
+    tagged = docs.select(*all_of(docs), *[F.xxhash64(F.lit(s), *every).alias(c) for s, c in ((1, a), (2, b))])
+    decided = mix(tagged, weights, repeats, seed, key, text, source, carry=(a, b))
+    decided = stage(decided.groupBy(a, b).agg(F.sum("copies").cast("int").alias(taken), F.count(F.lit(1)).alias(n)).where(F.col(taken) > 0), "mix-decided")
+    single = tagged.join(decided.where(F.col(n) == 1), [a, b])
+    several = decided.where(F.col(n) > 1)
+    alike = near_semi(tagged, several, a).join(several, [a, b]).dropDuplicates([a, b])
+    return single.unionByName(alike).withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(taken)))).select(*all_of(docs))
