@@ -22,19 +22,29 @@ def bies(words: Column) -> Column:
     return F.flatten(F.transform(words, one))
 
 
-def sentences(docs: DataFrame, min_words: int = 3, min_letters: int = 8, max_letters: int = 60) -> DataFrame:
-    """seq_id, doc_id, sent_no, lang, split, fold, words, tokens, gold: sentences of documents,
-    the first of equal ones. Null texts give none."""
+#: Words of a training sequence; longer sentences are cut into several.
+PIECE = 12
+
+
+def sentences(docs: DataFrame, min_words: int = 3, min_letters: int = 8, piece: int = PIECE) -> DataFrame:
+    """seq_id, doc_id, sent_no, part, lang, split, fold, words, tokens, gold: sentences of documents,
+    the first of equal ones, in pieces of at most ``piece`` words. Long sentences are cut between
+    words, never dropped; null texts give none."""
     cut = docs.select("doc_id", "lang", F.posexplode(F.split(F.lower("text"), CUT, -1)).alias("no", "sentence"))
     words = cut.select("doc_id", "lang", (F.col("no") + 1).alias("sent_no"), F.regexp_extract_all("sentence", F.lit(LETTERS), F.lit(0)).alias("words"))
-    joined = words.withColumn("line", F.array_join("words", "")).where((F.size("words") >= min_words) & F.char_length("line").between(min_letters, max_letters))
-    first = joined.groupBy("lang", "words").agg(F.min(F.struct("doc_id", "sent_no", "line")).alias("f")).select("lang", "words", "f.*")
+    long_enough = words.where((F.size("words") >= min_words) & (F.char_length(F.array_join("words", "")) >= min_letters))
+    first = long_enough.groupBy("lang", "words").agg(F.min(F.struct("doc_id", "sent_no")).alias("f"))
+    cuts = F.transform(F.sequence(F.lit(0), ((F.size("words") - 1) / piece).cast("int")), lambda i: F.slice("words", i * piece + 1, F.lit(piece)))
+    parts = first.select("lang", "f.*", F.posexplode(cuts).alias("part", "words")).withColumn("line", F.array_join("words", ""))
     rest = F.col("doc_id") % 10
-    return first.select(
-        F.concat_ws(":", "doc_id", "sent_no").alias("seq_id"), "doc_id", "sent_no", "lang",
+    # letters become many rows each further on: sequences are dealt by their name while they are
+    # short, into as many parts as the session has, so that what is grouped by sequence stays put
+    dealt = parts.withColumn("seq_id", F.concat_ws(":", "doc_id", "sent_no", "part")).repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "seq_id")
+    return dealt.select(
+        "seq_id", "doc_id", "sent_no", "part", "lang",
         F.when(rest == 0, "test").when(rest == 1, "dev").otherwise("train").alias("split"),
         (F.floor(F.col("doc_id") / 10) % 10).alias("fold"), "words",
-        F.transform(F.sequence(F.lit(1), F.char_length("line")), lambda i: F.substring(F.col("line"), i, F.lit(1))).alias("tokens"),
+        F.split("line", "").alias("tokens"),
         bies(F.col("words")).alias("gold"),
     )
 
@@ -53,6 +63,21 @@ def positions(seq: DataFrame, *carry: str) -> DataFrame:
     return seq.select("seq_id", "lang", *carry, F.explode(items).alias("x")).select("seq_id", "lang", *carry, "x.*")
 
 
+#: The largest toy_number: the longest key has six letters.
+MAX_NUMBER = 16 + 6
+
+
+def numbered(seq: DataFrame) -> DataFrame:
+    """seq_id, pos (from 1), n0..n8: toy_number of the position's nine keys, in the keys' order. Plain
+    columns: a key's number needs its last letter and its length, and no key is ever built."""
+    at = lambda i, o: F.when(i + o < 0, F.lit(PADS[0])).otherwise(F.coalesce(F.get(F.col("tokens"), i + o), F.lit(PADS[1])))
+    codes = F.transform(F.sequence(F.lit(0), F.size("tokens") - 1), lambda i: F.struct((i + 1).alias("pos"), *[(F.ascii(at(i, o)) % 17).alias(f"u{o + 2}") for o in range(-2, 3)]))
+    rows = seq.select("seq_id", F.explode(codes).alias("x")).select("seq_id", "x.*")
+    single = [F.col(f"u{o + 2}") + len(f"{o}:") + 1 for o in range(-2, 3)]
+    pairs = [F.col(f"u{o + 3}") + len(f"{o}b:") + 2 for o in range(-2, 2)]
+    return rows.select("seq_id", "pos", *[n.alias(f"n{k}") for k, n in enumerate([*single, *pairs])])
+
+
 def features(seq: DataFrame, *carry: str) -> DataFrame:
     return positions(seq, *carry).select("seq_id", "lang", *carry, "pos", "cur", "prev", F.explode("keys").alias("key"))
 

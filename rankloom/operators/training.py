@@ -120,13 +120,13 @@ RUN_SCHEMA = "corpus string, method string, setting string, epoch int, n_train l
 def runs(seqs: DataFrame, grid: DataFrame, test_split: str = "test", labels: int = 4, task=SEGMENTATION) -> DataFrame:
     """One row per (corpus, grid row): grid has method, fraction (1..10 tenths), epochs and the
     learner's settings as columns. Train folds below the fraction train, ``test_split`` tests."""
-    named = seqs.select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "split", "fold", "tokens", "gold")
+    named = seqs.select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "part", "split", "fold", "tokens", "gold")
     wanted = named.crossJoin(F.broadcast(grid)).where(((F.col("split") == "train") & (F.col("fold") < F.col("fraction"))) | (F.col("split") == test_split))
     cols = grid.columns
     encoder, spans, shared = task
 
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["doc_id", "sent_no"])
+        pdf = pdf.sort_values(["doc_id", "sent_no", "part"])
         setting = {c: pdf[c].iloc[0] for c in cols}
         train, test = pdf[pdf["split"] == "train"], pdf[pdf["split"] != "train"]
         o = K.Settings(epochs=int(setting.get("epochs", 1)), steps=int(setting.get("steps", 4)), gain=str(setting.get("gain", "block_max")), gain_floor=float(setting.get("gain_floor", K.GAIN_FLOOR)), spectral=str(setting.get("spectral", "delta")), **shared)
@@ -152,13 +152,13 @@ def train_models(seqs: DataFrame, epochs: int = 1) -> DataFrame:
     """Rank-one models by language: one row per key, ready to store and to join."""
 
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["doc_id", "sent_no"])
+        pdf = pdf.sort_values(["doc_id", "sent_no", "part"])
         vocab: dict[str, int] = {}
         data = encode(pdf["tokens"], pdf["gold"], vocab, True)
         m = K.fit_rank1(data, len(vocab), 4, K.Settings(epochs=epochs))
         return pd.DataFrame({"corpus": key[0], "key": list(vocab), "left": list(m.left), "right": list(m.right), "gain": m.scale})
 
-    return seqs.where("split = 'train'").select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "tokens", "gold").groupBy("corpus").applyInPandas(run, MODEL_SCHEMA)
+    return seqs.where("split = 'train'").select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "part", "tokens", "gold").groupBy("corpus").applyInPandas(run, MODEL_SCHEMA)
 
 
 def predict(seqs: DataFrame, model: DataFrame) -> DataFrame:
@@ -220,7 +220,7 @@ def parallel_fit(seqs: DataFrame, shards: int = 4, epochs: int = 1, merge: str =
     rows = seqs.where("split = 'train'").withColumn("shard", F.pmod(F.xxhash64("doc_id"), F.lit(shards)))
 
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["doc_id", "sent_no"])
+        pdf = pdf.sort_values(["doc_id", "sent_no", "part"])
         vocab: dict[str, int] = {}
         data = encode(pdf["tokens"], pdf["gold"], vocab, True)
         m = K.fit_rank1(data, len(vocab), 4, K.Settings(epochs=epochs))

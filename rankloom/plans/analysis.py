@@ -184,7 +184,7 @@ def power_trace(spark, sf_dir):
     a language's rounds."""
 
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["doc_id", "sent_no"])
+        pdf = pdf.sort_values(["doc_id", "sent_no", "part"])
         vocab: dict[str, int] = {}
         data = training.encode(pdf["tokens"], pdf["gold"], vocab, True)
         m = K.fit_rank1(data, max(1, len(vocab)), 4, K.Settings(epochs=1, steps=8))
@@ -194,7 +194,7 @@ def power_trace(spark, sf_dir):
         out.columns = ["part", "step", "n", "mean_moved", "max_moved"]
         return out.assign(corpus=key[0])[["corpus", "part", "step", "n", "mean_moved", "max_moved"]]
 
-    dev = G.seq(spark, sf_dir).where("split = 'dev'").select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "tokens", "gold")
+    dev = G.seq(spark, sf_dir).where("split = 'dev'").select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "part", "tokens", "gold")
     return dev.groupBy("corpus").applyInPandas(run, "corpus string, part long, step long, n long, mean_moved double, max_moved double")
 
 

@@ -24,8 +24,8 @@ def query(sql: str | None = None):
 
 SEG = """WITH cutup AS (SELECT doc_id, lang, string_split_regex(lower(text), '[.!?\\n]') AS p FROM documents),
 sent AS (SELECT doc_id, lang, i AS sent_no, regexp_extract_all(p[i], '[a-zäöüßçéèêíñó]+') AS words FROM cutup, unnest(range(1, len(p) + 1)) t(i)),
-seq AS (SELECT *, doc_id || ':' || sent_no AS seq_id, CASE doc_id % 10 WHEN 0 THEN 'test' WHEN 1 THEN 'dev' ELSE 'train' END AS split, (doc_id // 10) % 10 AS fold
-  FROM (SELECT *, row_number() OVER (PARTITION BY lang, words ORDER BY doc_id, sent_no) AS rn FROM sent WHERE len(words) >= 3 AND length(array_to_string(words, '')) BETWEEN 8 AND 60) WHERE rn = 1)"""
+seq AS (SELECT doc_id, lang, sent_no, part, words[part * 12 + 1 : part * 12 + 12] AS words, doc_id || ':' || sent_no || ':' || part AS seq_id, CASE doc_id % 10 WHEN 0 THEN 'test' WHEN 1 THEN 'dev' ELSE 'train' END AS split, (doc_id // 10) % 10 AS fold
+  FROM (SELECT *, row_number() OVER (PARTITION BY lang, words ORDER BY doc_id, sent_no) AS rn FROM sent WHERE len(words) >= 3 AND length(array_to_string(words, '')) >= 8) s0, unnest(range(0, (len(words) - 1) // 12 + 1)) p0(part) WHERE rn = 1)"""
 CHARS = SEG + """,
 ch0 AS (SELECT seq_id, lang, split, fold, wn, i, substr(words[wn], i, 1) AS token, CASE WHEN length(words[wn]) = 1 THEN 3 WHEN i = 1 THEN 0 WHEN i = length(words[wn]) THEN 2 ELSE 1 END AS cur
   FROM (SELECT seq.*, wn FROM seq, unnest(range(1, len(words) + 1)) t(wn)) s, unnest(range(1, length(words[wn]) + 1)) u(i)),
@@ -52,21 +52,37 @@ def labels_table(spark: SparkSession) -> DataFrame:
     return spark.range(4).select(F.col("id").cast("int").alias("c")).crossJoin(spark.range(5).select(F.col("id").cast("int").alias("p")))
 
 
-def summed(term) -> Column:
-    """A term of each of a position's keys, added up in place."""
-    return F.aggregate("keys", F.lit(0), lambda s, k: s + term(k))
+def added(terms: list[Column]) -> Column:
+    return sum(terms[1:], terms[0])
 
 
-def weight_of(c: int, p: int):
-    return lambda k: T.toy_weight(k, F.lit(c), F.lit(p))
+def cell_scores(spark: SparkSession, sf_dir: str, cell) -> DataFrame:
+    """seq_id, pos, s{c}{p} of each label pair (null where the previous label can't be): the sum of
+    ``cell(n, c, p)`` over the numbers of the position's nine keys. A key's number is small, so its
+    cells are a row of a fixed table; eight cells share a long, a byte each, whose sums can't run
+    over. So a position takes 27 look-ups and a few shifts, all in generated code."""
+    lanes = [[(c, p) for c in half for p in range(4)] for half in ((0, 1), (2, 3))] + [[(c, T.START) for c in range(4)]]
+    bias = -min(cell(n, c, p) for n in range(T.MAX_NUMBER + 1) for lane in lanes for c, p in lane)
+    tables = [F.array(*[F.lit(sum((cell(n, c, p) + bias) << (8 * i) for i, (c, p) in enumerate(lane))).cast("long") for n in range(T.MAX_NUMBER + 1)]) for lane in lanes]
+    rows = T.numbered(seq(spark, sf_dir))
+    rows = rows.select("seq_id", "pos", *[added([F.get(table, F.col(f"n{k}")) for k in range(9)]).alias(f"x{j}") for j, table in enumerate(tables)])
+    first = F.col("pos") == 1
+    cells = {}
+    for j, lane in enumerate(lanes):
+        for i, (c, p) in enumerate(lane):
+            byte = F.shiftright(F.col(f"x{j}"), 8 * i).bitwiseAND(F.lit(255)).cast("int") - 9 * bias
+            cells[f"s{c}{p}"] = F.when(first if p == T.START else ~first, byte)
+    return rows.select("seq_id", "pos", *[cells[name].alias(name) for name in CELLS])
+
+
+CELLS = [f"s{c}{p}" for c in range(4) for p in range(5)]
 
 
 def pots(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Toy potentials without an exploded label grid: a position's keys are added up in place."""
-    base = T.positions(seq(spark, sf_dir))
-    cells = [F.struct(F.lit(c).alias("c"), F.lit(p).alias("p"), summed(weight_of(c, p)).alias("score")) for c in range(4) for p in range(5)]
-    grid = F.filter(F.array(*cells), lambda x: (x["p"] == T.START) == (F.col("pos") == 1))
-    return base.select("seq_id", "lang", "pos", F.explode(grid).alias("g")).select("seq_id", "lang", "pos", "g.*")
+    """Toy potentials, a row a label pair."""
+    table = cell_scores(spark, sf_dir, lambda n, c, p: (n * 7 + c * 3 + p) % 11 - 5)
+    cells = [F.struct(F.lit(c).alias("c"), F.lit(p).alias("p"), F.col(f"s{c}{p}").alias("score")) for c in range(4) for p in range(5)]
+    return table.select("seq_id", "pos", F.explode(F.array(*cells)).alias("g")).select("seq_id", "pos", "g.*").where("score IS NOT NULL")
 
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -197,20 +213,15 @@ _FACTOR = f"(({NUM} + c * 5) % 7 - 3)", f"(({NUM} * 3 + p) % 5 - 2)"
 @query(FEATS + f", lab AS (SELECT c, p FROM range(4) x(c), range(5) y(p)), pot AS (SELECT seq_id, pos, c, p, sum({_FACTOR[0]} * {_FACTOR[1]}) AS score FROM feat, lab WHERE (p = 4) = (pos = 1) GROUP BY ALL) SELECT seq_id, sum(score)::BIGINT AS total, max(score)::BIGINT AS high FROM pot GROUP BY seq_id")
 def bilinear_scores(spark, sf_dir):
     """Left factor of the label times right factor of the previous label, added over keys."""
-    base = T.positions(seq(spark, sf_dir))
-    left = lambda k, c: (T.toy_number(k) + c * 5) % 7 - 3
-    right = lambda k, p: (T.toy_number(k) * 3 + p) % 5 - 2
-    product = lambda c, p: lambda k: left(k, c) * right(k, p)
-    cells = [F.when((F.lit(p) == T.START) == (F.col("pos") == 1), summed(product(c, p))) for c in range(4) for p in range(5)]
-    return base.select("seq_id", F.explode(F.filter(F.array(*cells), lambda x: x.isNotNull())).alias("score")).groupBy("seq_id").agg(F.sum("score").cast("long").alias("total"), F.max("score").cast("long").alias("high"))
+    table = cell_scores(spark, sf_dir, lambda n, c, p: ((n + c * 5) % 7 - 3) * ((n * 3 + p) % 5 - 2))
+    total = added([F.coalesce(F.col(c), F.lit(0)) for c in CELLS])
+    return table.select("seq_id", total.alias("total"), F.greatest(*CELLS).alias("high")).groupBy("seq_id").agg(F.sum("total").cast("long").alias("total"), F.max("high").cast("long").alias("high"))
 
 
 @query(FEATS + f" SELECT seq_id, sum(({NUM} + c * 2) % 5 - 2)::BIGINT AS total FROM feat, range(4) x(c) GROUP BY seq_id")
 def zero_order_scores(spark, sf_dir):
-    base = T.positions(seq(spark, sf_dir))
-    term = lambda c: lambda k: (T.toy_number(k) + c * 2) % 5 - 2
-    cells = [summed(term(c)) for c in range(4)]
-    return base.select("seq_id", sum(cells[1:], cells[0]).alias("x")).groupBy("seq_id").agg(F.sum("x").cast("long").alias("total"))
+    terms = [(F.col(f"n{k}") + c * 2) % 5 - 2 for k in range(9) for c in range(4)]
+    return T.numbered(seq(spark, sf_dir)).select("seq_id", added(terms).alias("x")).groupBy("seq_id").agg(F.sum("x").cast("long").alias("total"))
 
 
 @query(FEATS + f" SELECT seq_id, sum(({NUM} * 7 + cur * 3 + prev) % 11 - 5 + ({NUM} + cur * 2) % 5 - 2)::BIGINT AS gold_score FROM feat GROUP BY seq_id")
@@ -288,11 +299,13 @@ _D0 = FEATS + ", d AS (SELECT seq_id, lang, split, key, cur AS c, prev AS p, 1 A
 
 
 def mistakes(spark, sf_dir, *carry):
-    """Signed counts of the first round of constant factors: gold pairs minus the all-0 path's."""
-    f = feats(spark, sf_dir, *carry)
-    gold = f.select("seq_id", "lang", *carry, "key", F.col("cur").alias("c"), F.col("prev").alias("p"), F.lit(1).alias("v"))
-    pred = f.select("seq_id", "lang", *carry, "key", F.lit(0).alias("c"), F.when(F.col("pos") == 1, T.START).otherwise(0).alias("p"), F.lit(-1).alias("v"))
-    return gold.unionByName(pred)
+    """Signed counts of the first round of constant factors: gold pairs minus the all-0 path's, in
+    one pass over the positions. Positions that are right cancel out and give no row."""
+    zero = F.when(F.col("pos") == 1, T.START).otherwise(0)
+    pairs = F.array(F.struct(F.col("cur").alias("c"), F.col("prev").alias("p"), F.lit(1).alias("v")), F.struct(F.lit(0).alias("c"), zero.alias("p"), F.lit(-1).alias("v")))
+    wrong = T.positions(seq(spark, sf_dir), *carry).where((F.col("cur") != 0) | (F.col("prev") != zero))
+    rows = wrong.select("seq_id", "lang", *carry, "keys", F.explode(pairs).alias("x"))
+    return rows.select("seq_id", "lang", *carry, F.explode("keys").alias("key"), "x.*")
 
 
 @query(_D0 + " SELECT seq_id, count(*) AS cells, sum(abs(v))::BIGINT AS weight, sum(v * v)::BIGINT AS sq FROM (SELECT seq_id, key, c, p, sum(v) AS v FROM d GROUP BY ALL HAVING sum(v) <> 0) GROUP BY seq_id")
@@ -332,8 +345,8 @@ def eta_log(spark, sf_dir):
     d = mistakes(spark, sf_dir).groupBy("seq_id", "key", "c", "p").agg(F.sum("v").alias("v"))
     sq = d.groupBy("seq_id").agg(F.sum(F.col("v") * F.col("v")).alias("sq"))
     right = seq(spark, sf_dir).select("seq_id", F.forall("gold", lambda x: x == 0).alias("ok"))
-    clipped = F.when(F.col("sq") == 0, 0.0).otherwise(F.least(F.lit(1.0), F.lit(1.0) / F.col("sq")))
-    return sq.join(right, "seq_id").select("seq_id", F.when(F.col("ok"), 0.0).otherwise(1.0).alias("eta"), clipped.alias("eta_clipped"))
+    clipped = F.when(F.coalesce("sq", F.lit(0)) == 0, 0.0).otherwise(F.least(F.lit(1.0), F.lit(1.0) / F.col("sq")))
+    return right.join(sq, "seq_id", "left").select("seq_id", F.when(F.col("ok"), 0.0).otherwise(1.0).alias("eta"), clipped.alias("eta_clipped"))
 
 
 # two labels (a word's first letter or not): blocks of 2 x 2, start column left out, have singular

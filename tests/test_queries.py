@@ -5,7 +5,7 @@ from pathlib import Path
 import pytest
 
 SF = "/root/testdata/sf0.001"
-NAMES = ["scan_counts", "sentence_filter", "encode_bies", "gold_feature_counts", "viterbi_path", "delta_step_r4", "matrix_norms", "word_f1", "power_iteration_r4", "session_rate", "join_asof_model", "dominance", "encode_bio", "chunk_f1", "join_range_span", "udtf_spans", "map_sparse_dot", "dual_increment", "average_factors", "dual_objective_zero", "regret_bound", "join_interval"]
+NAMES = ["scan_counts", "sentence_filter", "encode_bies", "bilinear_scores", "linear_scores", "zero_order_scores", "mistake_matrix", "eta_log", "decode_spans", "gold_feature_counts", "viterbi_path", "delta_step_r4", "matrix_norms", "word_f1", "power_iteration_r4", "session_rate", "join_asof_model", "dominance", "encode_bio", "chunk_f1", "join_range_span", "udtf_spans", "map_sparse_dot", "dual_increment", "average_factors", "dual_objective_zero", "regret_bound", "join_interval"]
 pytestmark = pytest.mark.skipif(not Path(SF).is_dir(), reason="no test tables")
 
 
