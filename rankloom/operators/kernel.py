@@ -20,6 +20,8 @@ def viterbi(pots: np.ndarray, mask: np.ndarray | None = None) -> np.ndarray:
     n, s, _ = pots.shape
     if mask is not None:
         pots = np.where(mask[None], pots, -np.inf)
+    if s == 4:
+        return _viterbi_four(pots.tolist())
     score, back = pots[0, :, s].copy(), np.zeros((n, s), dtype=np.int64)
     for i in range(1, n):
         total = pots[i, :, :s] + score[None, :]
@@ -32,6 +34,36 @@ def viterbi(pots: np.ndarray, mask: np.ndarray | None = None) -> np.ndarray:
     return path
 
 
+def _viterbi_four(pots: list) -> np.ndarray:
+    """The same for four labels over plain numbers, as an array call costs more than so few sums."""
+    p, q, r, t = (row[4] for row in pots[0])
+    back = []
+    for rows in pots[1:]:
+        best, where = [], []
+        for a, b, c, d, _ in rows:
+            a += p
+            b += q
+            c += r
+            d += t
+            i = 0
+            if b > a:
+                a, i = b, 1
+            if c > a:
+                a, i = c, 2
+            if d > a:
+                a, i = d, 3
+            best.append(a)
+            where.append(i)
+        p, q, r, t = best
+        back.append(where)
+    label = [p, q, r, t].index(max(p, q, r, t))
+    path = [label]
+    for where in reversed(back):
+        label = where[label]
+        path.append(label)
+    return np.array(path[::-1], dtype=np.int64)
+
+
 def forward_backward(pots: np.ndarray) -> tuple[float, np.ndarray]:
     """log partition function and pair probabilities (n, s, s + 1)."""
     n, s, _ = pots.shape
@@ -63,13 +95,17 @@ def pair_counts(keys: np.ndarray, path: np.ndarray, s: int) -> tuple[np.ndarray,
 
 
 def mistake_blocks(keys: np.ndarray, gold: np.ndarray, pred: np.ndarray, s: int) -> tuple[np.ndarray, np.ndarray]:
-    """Active keys and their blocks of the matrix gold minus predicted."""
-    kg, cg, pg = pair_counts(keys, gold, s)
-    kp, cp, pp = pair_counts(keys, pred, s)
-    active, at = np.unique(np.concatenate([kg, kp]), return_inverse=True)
-    d = np.zeros((len(active), s, s + 1))
-    np.add.at(d, (at[: len(kg)], cg, pg), 1.0)
-    np.add.at(d, (at[len(kg) :], cp, pp), -1.0)
+    """Active keys and their blocks of the matrix gold minus predicted. Positions where the paths
+    agree on both labels cancel out and aren't looked at."""
+    before_gold, before_pred = np.concatenate([[s], gold[:-1]]), np.concatenate([[s], pred[:-1]])
+    wrong = (gold != pred) | (before_gold != before_pred)
+    keys = keys[wrong]
+    hit = keys >= 0
+    active, at = np.unique(keys[hit], return_inverse=True)
+    rep, cells = hit.sum(axis=1), s * (s + 1)
+    base, size = at * cells, len(active) * cells
+    of = lambda cur, prev: base + np.repeat(cur[wrong] * (s + 1) + prev[wrong], rep)
+    d = (np.bincount(of(gold, before_gold), minlength=size) - np.bincount(of(pred, before_pred), minlength=size)).astype(float).reshape(-1, s, s + 1)
     alive = d.reshape(len(active), -1).any(axis=1)
     return active[alive], d[alive]
 
@@ -78,8 +114,11 @@ class Scaled:
     """A vector held as scale x rows, so that normalising it costs nothing; its squared norm is
     kept along."""
 
-    def __init__(self, rows: np.ndarray):
+    def __init__(self, rows: np.ndarray, averaged: bool = False):
         self.rows, self.scale, self.sq = rows, 1.0, float((rows**2).sum())
+        # a weighted sum over time: weights so far, and what each change of a row missed of them
+        self.seen, self.missed = 0.0, np.zeros_like(rows) if averaged else None
+        self.total = np.zeros_like(rows) if averaged else None
 
     def __getitem__(self, k):
         return self.rows[k] * self.scale
@@ -88,12 +127,25 @@ class Scaled:
         old = self.rows[k]
         new = old + delta / self.scale
         self.sq += self.scale**2 * float((new**2).sum() - (old**2).sum())
+        if self.missed is not None:
+            self.missed[k] += self.seen * (new - old)
         self.rows[k] = new
 
+    def note(self, weight: float) -> None:
+        """Count the vector as it is now into the weighted sum, whatever its length."""
+        self.seen += weight * self.scale
+
+    def summed(self) -> np.ndarray:
+        return self.total + self.seen * self.rows - self.missed
+
     def unit(self) -> float:
         norm = np.sqrt(max(self.sq, 1e-300))
         self.scale /= norm
         self.sq = 1.0
+        if not 1e-3 < self.scale < 1e3:  # seldom: rows of ordinary size again
+            if self.missed is not None:
+                self.total, self.seen, self.missed = self.summed(), 0.0, np.zeros_like(self.rows)
+            self.rows, self.scale = self.dense(), 1.0
         return float(norm)
 
     def dense(self) -> np.ndarray:
@@ -182,12 +234,23 @@ def fit_rank1(data: list[tuple[np.ndarray, np.ndarray]], n_keys: int, s: int, o:
     """The rank-one dual learner: on every mistake add c times its matrix to the accumulator and
     refresh the leading pair, warm-started."""
     l0, r0 = constant_factors(n_keys, s)
-    p, q = Scaled(l0), Scaled(r0)
+    p, q = Scaled(l0, o.average), Scaled(r0, o.average)
     g = np.zeros((n_keys, s, s + 1))
-    sigma, gain, t = np.zeros(n_keys), o.gain_floor, 0
+    sigma, top_sigma, top_key, gain, t = np.zeros(n_keys), 0.0, 0, o.gain_floor, 0
     zero = np.zeros((n_keys, s)) if o.zero_order else None
     fit = Fit(zero=zero)
-    sums = [np.zeros_like(l0), np.zeros_like(r0), np.zeros((n_keys, s)), 0]
+    sums, n_sums = [np.zeros_like(l0), np.zeros_like(r0)], 0
+    zero_missed = np.zeros((n_keys, s))
+
+    def swap(left: np.ndarray, right: np.ndarray) -> tuple[Scaled, Scaled]:
+        """New vectors as a whole; the sums of the old ones are kept."""
+        if o.average:
+            sums[0] += p.summed()
+            sums[1] += q.summed()
+            if float((sums[0] * left).sum()) < 0:  # (-p, -q) is the same model
+                left, right = -left, -right
+        return Scaled(left, o.average), Scaled(right, o.average)
+
     for epoch in range(1, o.epochs + 1):
         wrong = total = 0
         for keys, gold in data:
@@ -208,17 +271,22 @@ def fit_rank1(data: list[tuple[np.ndarray, np.ndarray]], n_keys: int, s: int, o:
                 if zero is not None:
                     hit = keys >= 0
                     rep = hit.sum(axis=1)
-                    np.add.at(zero, (keys[hit], np.repeat(gold, rep)), o.c)
-                    np.add.at(zero, (keys[hit], np.repeat(pred, rep)), -o.c)
+                    for path, sign in ((gold, o.c), (pred, -o.c)):
+                        np.add.at(zero, (keys[hit], np.repeat(path, rep)), sign)
+                        np.add.at(zero_missed, (keys[hit], np.repeat(path, rep)), sign * n_sums)
                 if len(k):
-                    sigma[k] = block_sigmas(g[k])
+                    sigma[k] = new = block_sigmas(g[k])
+                    if new.max() >= top_sigma:
+                        top_sigma, top_key = float(new.max()), int(k[new.argmax()])
+                    elif sigma[top_key] < top_sigma:  # the largest went down: look for the next
+                        top_sigma, top_key = float(sigma.max()), int(sigma.argmax())
                     if o.spectral == "exact":
                         top = int(sigma.argmax())
                         u, sv, vt = np.linalg.svd(g[top])
                         sign = 1.0 if u[:, 0].sum() >= 0 else -1.0
-                        p, q = Scaled(np.zeros_like(l0)), Scaled(np.zeros_like(r0))
-                        p.add(np.array([top]), sign * u[None, :, 0])
-                        q.add(np.array([top]), sign * vt[None, 0])
+                        left, right = np.zeros_like(l0), np.zeros_like(r0)
+                        left[top], right[top] = sign * u[:, 0], sign * vt[0]
+                        p, q = swap(left, right)
                         gain = float(sv[0])
                     else:
                         dp, dq, moved = delta_step(g[k], d, p[k], q[k], max(gain, o.gain_floor if o.gain != "fixed" else gain), o.c, o.steps)
@@ -227,36 +295,33 @@ def fit_rank1(data: list[tuple[np.ndarray, np.ndarray]], n_keys: int, s: int, o:
                         q.add(k, dq)
                         np_, nq = p.unit(), q.unit()
                         if o.refresh_every and t % o.refresh_every == 0:
+                            left, right = p.dense(), q.dense()
                             for _ in range(o.steps):
-                                p = Scaled(np.einsum("kij,kj->ki", g, q.dense()))
-                                p.unit()
-                                q = Scaled(np.einsum("kij,ki->kj", g, p.dense()))
-                                q.unit()
+                                left = np.einsum("kij,kj->ki", g, right)
+                                left /= max(np.linalg.norm(left), 1e-300)
+                                right = np.einsum("kij,ki->kj", g, left)
+                                right /= max(np.linalg.norm(right), 1e-300)
+                            p, q = swap(left, right)
                         if o.gain == "block_max":
-                            gain = float(sigma.max())
+                            gain = top_sigma
                         elif o.gain == "ratio":
                             gain = gain * nq / np_
                         elif o.gain == "rayleigh":
                             gain = float(np.einsum("ki,kij,kj->", p.dense(), g, q.dense()))
                         gain = max(gain, o.gain_floor)
             if o.average:
-                root = np.sqrt(gain) if o.average_weight == "gain" else 1.0
-                a, b = p.dense() * root, q.dense() * root
-                if float((sums[0] * a).sum()) < 0:  # (-p, -q) is the same model
-                    a, b = -a, -b
-                sums[0] += a
-                sums[1] += b
-                if zero is not None:
-                    sums[2] += zero
-                sums[3] += 1
+                root = float(np.sqrt(gain)) if o.average_weight == "gain" else 1.0
+                p.note(root)
+                q.note(root)
+                n_sums += 1
             fit.rounds.append((epoch, t, int(loss > 0), loss, gain, touched))
         fit.curve.append((epoch, wrong / max(total, 1)))
-    if o.average and sums[3]:
-        fit.left, fit.right = sums[0] / sums[3], sums[1] / sums[3]
-        fit.zero = None if zero is None else sums[2] / sums[3]
+    if o.average and n_sums:
+        fit.left, fit.right = (sums[0] + p.summed()) / n_sums, (sums[1] + q.summed()) / n_sums
+        fit.zero = None if zero is None else zero - zero_missed / n_sums
     else:
         fit.left, fit.right = p.dense(), q.dense()
-    carried = o.average and sums[3] and o.average_weight == "gain"
+    carried = o.average and n_sums and o.average_weight == "gain"
     fit.g, fit.gain, fit.scale = g, gain, gain if o.score_scale == "gain" and not carried else 1.0
     return fit
 
@@ -363,24 +428,96 @@ def fit_alternating(data, n_keys: int, s: int, o: Settings, outer: int = 3, inne
     return fit
 
 
+class Batches:
+    """Sequences side by side for learners that read all of them at once. Positions with the same
+    keys share one row of potentials (``windows``); sequences of one length form a batch."""
+
+    WIDTH = 512
+
+    def __init__(self, data, s: int):
+        keys = np.concatenate([k for k, _ in data]) if data else np.zeros((0, 1), dtype=np.int64)
+        self.s, self.size = s, len(keys)
+        self.windows, place = np.unique(keys, axis=0, return_inverse=True)
+        place = place.ravel()
+        length = np.array([len(y) for _, y in data], dtype=np.int64)
+        start = np.cumsum(length) - length
+        gold = np.concatenate([y for _, y in data]) if data else np.zeros(0, dtype=np.int64)
+        self.groups = []
+        for n in np.unique(length):
+            mine = np.flatnonzero(length == n)
+            for a in range(0, len(mine), self.WIDTH):
+                at = start[mine[a : a + self.WIDTH]][:, None] + np.arange(n)[None, :]
+                y = gold[at]
+                self.groups.append((place[at], y, np.concatenate([np.full((len(y), 1), s), y[:, :-1]], axis=1)))
+
+    def potentials(self, w: np.ndarray) -> np.ndarray:
+        """Of each window; keys that don't fire add nothing."""
+        padded = np.concatenate([w, np.zeros((1, *w.shape[1:]))])
+        return sum(padded[self.windows[:, k]] for k in range(self.windows.shape[1]))
+
+    def value_gradient(self, w: np.ndarray) -> tuple[float, np.ndarray]:
+        """Negative log-likelihood and its gradient, expected minus gold counts."""
+        s, pots, value = self.s, self.potentials(w), 0.0
+        cells = np.zeros(len(self.windows) * s * (s + 1))
+        for place, gold, prev in self.groups:
+            x = pots[place]
+            rows, n = np.arange(len(x)), x.shape[1]
+            fwd, bwd = np.empty((n, len(x), s)), np.zeros((n, len(x), s))
+            fwd[0] = x[:, 0, :, s]
+            for i in range(1, n):
+                fwd[i] = _log_sum(x[:, i, :, :s] + fwd[i - 1][:, None, :], 2)
+            for i in range(n - 2, -1, -1):
+                bwd[i] = _log_sum(x[:, i + 1, :, :s] + bwd[i + 1][:, :, None], 1)
+            log_z = _log_sum(fwd[-1], 1)
+            prob = np.zeros_like(x)
+            prob[:, 0, :, s] = np.exp(fwd[0] + bwd[0] - log_z[:, None])
+            if n > 1:
+                before, after = fwd[:-1].transpose(1, 0, 2), bwd[1:].transpose(1, 0, 2)
+                prob[:, 1:, :, :s] = np.exp(x[:, 1:, :, :s] + before[:, :, None, :] + after[:, :, :, None] - log_z[:, None, None, None])
+            at = (rows[:, None], np.arange(n)[None, :], gold, prev)
+            value += float(log_z.sum() - x[at].sum())
+            prob[at] -= 1
+            flat = place.ravel()[:, None] * (s * (s + 1)) + np.arange(s * (s + 1))[None, :]
+            cells += np.bincount(flat.ravel(), weights=prob.reshape(-1), minlength=len(cells))
+        per_window = cells.reshape(-1, s, s + 1)
+        grad = np.zeros((len(w) + 1, s, s + 1))  # the last row takes the keys that don't fire
+        for k in range(self.windows.shape[1]):
+            np.add.at(grad, self.windows[:, k], per_window)
+        return value, grad[:-1]
+
+    def errors(self, w: np.ndarray) -> int:
+        """Positions that the best paths get wrong."""
+        s, pots, bad = self.s, self.potentials(w), 0
+        for place, gold, _ in self.groups:
+            x = pots[place]
+            rows, n = np.arange(len(x)), x.shape[1]
+            score, back = x[:, 0, :, s], np.zeros((n, len(x), s), dtype=np.int64)
+            for i in range(1, n):
+                total = x[:, i, :, :s] + score[:, None, :]
+                back[i] = total.argmax(axis=2)
+                score = total.max(axis=2)
+            label = score.argmax(axis=1)
+            bad += int((label != gold[:, -1]).sum())
+            for i in range(n - 1, 0, -1):
+                label = back[i][rows, label]
+                bad += int((label != gold[:, i - 1]).sum())
+        return bad
+
+
+def _log_sum(x: np.ndarray, axis: int) -> np.ndarray:
+    top = x.max(axis=axis, keepdims=True)
+    return np.squeeze(top, axis) + np.log(np.exp(x - top).sum(axis=axis))
+
+
 def crf_value_gradient(data, w: np.ndarray, s: int) -> tuple[float, np.ndarray]:
     """Negative log-likelihood and its gradient, expected minus gold counts."""
-    fit, value, grad = Fit(weights=w), 0.0, np.zeros_like(w)
-    for keys, gold in data:
-        pots = fit.potentials(keys)
-        log_z, prob = forward_backward(pots)
-        prev = np.concatenate([[s], gold[:-1]])
-        idx = np.arange(len(gold))
-        value += log_z - float(pots[idx, gold, prev].sum())
-        prob[idx, gold, prev] -= 1
-        hit = keys >= 0
-        np.add.at(grad, keys[hit], np.repeat(prob, hit.sum(axis=1), axis=0))
-    return value, grad
+    return Batches(data, s).value_gradient(w)
 
 
 def lbfgs(evaluate, w: np.ndarray, iterations: int, l1: float = 0.0, memory: int = 6, on_step=None) -> np.ndarray:
     """Limited-memory quasi-Newton descent with backtracking; with ``l1`` the orthant-wise
-    variant (pseudo-gradient, directions and steps kept in the orthant)."""
+    variant (pseudo-gradient, directions and steps kept in the orthant). A true result of
+    ``on_step`` ends it."""
 
     def pseudo(w, g):
         if not l1:
@@ -424,23 +561,26 @@ def lbfgs(evaluate, w: np.ndarray, iterations: int, l1: float = 0.0, memory: int
         if ((new - w) * (g - grad)).sum() > 1e-10:
             s_list, y_list = [*s_list, new - w][-memory:], [*y_list, g - grad][-memory:]
         w, grad, value = new, g, full(new, v)
-        if on_step:
-            on_step(it + 1, w, value)
+        if on_step and on_step(it + 1, w, value):
+            break
     return w
 
 
-def fit_crf(data, n_keys: int, s: int, l2: float = 0.0, l1: float = 0.0, iterations: int = 20) -> Fit:
+def fit_crf(data, n_keys: int, s: int, l2: float = 0.0, l1: float = 0.0, iterations: int = 20, stop: float = 0.0) -> Fit:
+    """Until the objective falls by less than ``stop`` of itself in a step, ``iterations`` at most;
+    ``curve`` has the training label error and ``trace`` the objective after each step."""
     fit = Fit(weights=np.zeros((n_keys, s, s + 1)))
+    batches = Batches(data, s)
 
     def evaluate(w):
-        v, g = crf_value_gradient(data, w, s)
+        v, g = batches.value_gradient(w)
         return v + l2 / 2 * float((w**2).sum()), g + l2 * w
 
     def step(i, w, value):
         fit.weights = w
-        bad = sum(int((fit.decode(k) != y).sum()) for k, y in data)
-        fit.curve.append((i, bad / max(1, sum(len(y) for _, y in data))))
+        fit.curve.append((i, batches.errors(w) / max(1, batches.size)))
         fit.trace.append((i, 1, value))
+        return len(fit.trace) > 1 and fit.trace[-2][2] - value < stop * abs(value)
 
     fit.weights = lbfgs(evaluate, fit.weights, iterations, l1, on_step=step)
     return fit

@@ -173,3 +173,22 @@ def shrink(m: np.ndarray, lam: float) -> np.ndarray:
     """Singular-value soft threshold (trace-norm proximal step)."""
     u, s, vt = np.linalg.svd(m, full_matrices=False)
     return (u * np.maximum(s - lam, 0)) @ vt
+
+
+def smoothness_bound(g: np.ndarray, e: np.ndarray, p: float) -> tuple[float, float]:
+    """(half the squared Schatten-p norm at g + e, its bound by strong smoothness): value and
+    linear term at g plus |e|^2 / (2 (q - 1)) in the dual norm q, finite p >= 2."""
+    q = p / (p - 1)
+    linear = float((schatten_gradient(g, p) * e).sum())
+    return schatten(g + e, p) ** 2 / 2, schatten(g, p) ** 2 / 2 + linear + schatten(e, q) ** 2 / (2 * (q - 1))
+
+
+def closed_regret_bound(u_sq: float, c: float, n: int, ds: list[np.ndarray], margin: float) -> float | None:
+    """The regret bound without ratios: |U|^2 / (2 c N) + 2 c (l M1)^2 margin / (2 margin - M2), with
+    M1 and M2 as in ``ratio_bound``; None without its premises."""
+    _, ok = ratio_bound(ds, margin)
+    if not ok:
+        return None
+    sv = [np.linalg.svd(d, compute_uv=False) for d in ds]
+    m1, m2, side = max(s[0] for s in sv), max(s[:2].sum() for s in sv), min(ds[0].shape)
+    return float(u_sq / (2 * c * n) + 2 * c * (side * m1) ** 2 * margin / (2 * margin - m2))

@@ -23,6 +23,8 @@ from . import kernel as K
 
 #: Rows of a model table up to which it is broadcast for scoring.
 MODEL_ROWS = 2_000_000
+#: Share of its objective by which a CRF's step must still lower it.
+CRF_STOP = 1e-4
 METHODS = ("rank1_dual", "alternating", "perceptron", "crf_l2", "crf_l1")
 
 
@@ -88,9 +90,10 @@ def fit(method: str, data, n_keys: int, s: int, o: K.Settings, l2: float = 1.0,
     if method == "zero_order":
         return K.fit_perceptron(data, n_keys, s, K.Settings(**{**o.__dict__, "first_order": False}))
     if method == "alternating":
-        return K.fit_alternating(data, n_keys, s, o, outer=max(1, o.epochs), inner=1)
+        # an outer step reads the data twice: as many passes as the online learners' epochs
+        return K.fit_alternating(data, n_keys, s, o, outer=max(1, o.epochs // 2), inner=1)
     if method in ("crf_l2", "crf_l1"):
-        return K.fit_crf(data, n_keys, s, l2 if method == "crf_l2" else 0.0, l1 if method == "crf_l1" else 0.0, iterations=max(1, o.epochs))
+        return K.fit_crf(data, n_keys, s, l2 if method == "crf_l2" else 0.0, l1 if method == "crf_l1" else 0.0, iterations=max(1, o.epochs), stop=CRF_STOP)
     raise ValueError(f"unknown method {method!r}")
 
 
@@ -114,12 +117,13 @@ def evaluate(model: K.Fit, data, spans=word_spans) -> dict[str, float]:
     return {"f1": 200.0 * hits / max(gold + pred, 1), "label_error": 100.0 * wrong / max(total, 1)}
 
 
-RUN_SCHEMA = "corpus string, method string, setting string, epoch int, n_train long, n_test long, f1 double, label_error double, seconds double, n_keys long, nnz long, mistakes long"
+RUN_SCHEMA = "corpus string, method string, setting string, epoch int, n_train long, n_test long, f1 double, label_error double, seconds double, n_keys long, nnz long, mistakes long, curve array<double>"
 
 
 def runs(seqs: DataFrame, grid: DataFrame, test_split: str = "test", labels: int = 4, task=SEGMENTATION) -> DataFrame:
     """One row per (corpus, grid row): grid has method, fraction (1..10 tenths), epochs and the
-    learner's settings as columns. Train folds below the fraction train, ``test_split`` tests."""
+    learner's settings as columns. Train folds below the fraction train, ``test_split`` tests;
+    ``curve`` has the label error in training after each epoch (or step)."""
     named = seqs.select(F.col("lang").alias("corpus"), "doc_id", "sent_no", "part", "split", "fold", "tokens", "gold")
     wanted = named.crossJoin(F.broadcast(grid)).where(((F.col("split") == "train") & (F.col("fold") < F.col("fraction"))) | (F.col("split") == test_split))
     cols = grid.columns
@@ -137,10 +141,10 @@ def runs(seqs: DataFrame, grid: DataFrame, test_split: str = "test", labels: int
         model = fit(setting["method"], data, max(1, len(vocab)), labels, o)
         seconds = time.perf_counter() - began
         score = evaluate(model, held, spans)
-        w = model.weights if model.weights is not None else model.left
-        nnz = int(np.count_nonzero(w)) if w is not None else int(np.count_nonzero(model.zero))
+        held_by = [x for x in (model.left, model.right, model.weights, model.zero) if x is not None]
+        nnz = int(sum(np.count_nonzero(x) for x in held_by))
         rest = ",".join(f"{c}={setting[c]}" for c in cols if c not in ("method", "epochs"))
-        return pd.DataFrame([(key[0], setting["method"], rest, o.epochs, len(data), len(held), score["f1"], score["label_error"], seconds, len(vocab), nnz, sum(r[2] for r in model.rounds))], columns=[c.split()[0] for c in RUN_SCHEMA.split(", ")])
+        return pd.DataFrame([(key[0], setting["method"], rest, o.epochs, len(data), len(held), score["f1"], score["label_error"], seconds, len(vocab), nnz, sum(r[2] for r in model.rounds), [100.0 * x for _, x in model.curve])], columns=[c.split()[0] for c in RUN_SCHEMA.split(", ")])
 
     return wanted.groupBy("corpus", *cols).applyInPandas(run, RUN_SCHEMA)
 
@@ -213,10 +217,16 @@ def predict_joined(seqs: DataFrame, model: DataFrame) -> DataFrame:
     return rows.mapInPandas(decode, "seq_id string, lang string, pred array<int>")
 
 
-def parallel_fit(seqs: DataFrame, shards: int = 4, epochs: int = 1, merge: str = "sum") -> DataFrame:
-    """Shards of the training sequences run the dual learner apart; their accumulators are added
+#: Training sequences of a shard of the parallel learner.
+SHARD_SEQUENCES = 5_000
+
+
+def parallel_fit(seqs: DataFrame, shards: int | None = None, epochs: int = 1, merge: str = "sum") -> DataFrame:
+    """Shards of the training sequences (as many as their number calls for, unless given) run the
+    dual learner apart; their accumulators are added
     (or averaged) by key, and each key's block gives its own leading pair. corpus, key, sigma,
     left, right; the largest sigma of a corpus is the gain of its merged dual state."""
+    shards = shards or max(1, -(-seqs.where("split = 'train'").count() // SHARD_SEQUENCES))
     rows = seqs.where("split = 'train'").withColumn("shard", F.pmod(F.xxhash64("doc_id"), F.lit(shards)))
 
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:

@@ -130,15 +130,31 @@ def bound_rows(target: int, xs: np.ndarray, ys: np.ndarray) -> list[tuple]:
     bound = S.regret_bound(float((u**2).sum()), 1.0, n, min(xs.shape[1:]), [float((d**2).sum()) for d in ds], ratios)
     _, margin = S.trace_norm_margin(ds, iterations=200)
     ratio, ok = S.ratio_bound(ds, margin)
-    return [(target, n, len(ds), sum(c[2] for c in checks), sum(c[2] and c[0] > c[1] * (1 + 1e-9) + 1e-9 for c in checks), regret, bound, max(ratios), margin, ratio, ok)]
+    closed = S.closed_regret_bound(float((u**2).sum()), 1.0, n, ds, margin)
+    return [(target, n, len(ds), sum(c[2] for c in checks), sum(c[2] and c[0] > c[1] * (1 + 1e-9) + 1e-9 for c in checks), regret, bound, max(ratios), margin, ratio, ok, closed)]
 
 
 @query()
 def bound_checks(spark, sf_dir):
     """Bounds on the rounds of the rank-one learner over 8 x 8 vectors: second-order bound (rounds
     with its premise, and how many of those it fails on: none), regret and its bound, the ratio of
-    singular values and its bound where a margin exists."""
-    return by_target(spark, sf_dir, bound_rows, "target int, n_rounds long, mistakes long, premise long, violations long, regret double, regret_bound double, worst_ratio double, margin double, ratio_bound double, ratio_premise boolean")
+    singular values and its bound, and the regret bound without ratios, where a margin exists."""
+    return by_target(spark, sf_dir, bound_rows, "target int, n_rounds long, mistakes long, premise long, violations long, regret double, regret_bound double, worst_ratio double, margin double, ratio_bound double, ratio_premise boolean, closed_bound double")
+
+
+@query()
+def smoothness_bounds(spark, sf_dir):
+    """Strong smoothness of half the squared Schatten-p norm on the recorded rounds: how often the
+    bound holds and how far above the value it is, beside the second-order bound of rank one."""
+
+    def run(target, xs, ys):
+        steps, out = list(play(xs, ys)), []
+        for p in (2.0, 4.0, 8.0, 32.0):
+            pairs = [S.smoothness_bound(g, d, p) for g, d, _ in steps if g.any()]
+            out.append((target, p, len(pairs), sum(v > b * (1 + 1e-9) + 1e-9 for v, b in pairs), float(np.mean([b - v for v, b in pairs])) if pairs else 0.0))
+        return out
+
+    return by_target(spark, sf_dir, run, "target int, p double, rounds long, violations long, mean_slack double")
 
 
 @query()

@@ -143,3 +143,53 @@ def test_alternating_trains_a_zero_order_part():
     f = K.fit_alternating(data(), 6, 2, K.Settings(epochs=1, zero_order=True, average=True), outer=2)
     assert f.zero is not None and f.zero.any() and np.isclose(np.linalg.norm(f.left), 1.0)
     assert f.curve[-1][1] <= 0.5
+
+
+def test_four_label_decoding_equals_the_array_form():
+    rng = np.random.default_rng(12)
+    for n in (1, 2, 9, 40):
+        pots = rng.integers(-2, 3, (n, 4, 5)).astype(float)
+        wide = np.full((n, 5, 6), -1e9)
+        wide[:, :4, :4], wide[:, :4, 5] = pots[:, :, :4], pots[:, :, 4]
+        assert (K.viterbi(pots) == K.viterbi(wide)).all()
+
+
+def test_lazy_averages_equal_the_mean_of_snapshots():
+    rng = np.random.default_rng(3)
+    v, total, weight = K.Scaled(rng.random((6, 3)), True), np.zeros((6, 3)), 0.0
+    for t in range(30):
+        k = rng.choice(6, 2, replace=False)
+        v.add(k, rng.normal(size=(2, 3)))
+        v.unit()
+        v.note(t + 1.0)
+        total, weight = total + (t + 1.0) * v.dense(), weight + t + 1.0
+    assert np.allclose(v.summed() / weight, total / weight)
+
+
+def test_batches_agree_with_single_sequences():
+    rng = np.random.default_rng(4)
+    data = [(rng.integers(-1, 12, (n, 3)), rng.integers(0, 4, n)) for n in (1, 4, 4, 7)]
+    w = rng.normal(size=(12, 4, 5))
+    value, bad = 0.0, 0
+    for keys, gold in data:
+        pots = K.Fit(weights=w).potentials(keys)
+        log_z, _ = K.forward_backward(pots)
+        value += log_z - pots[np.arange(len(gold)), gold, np.concatenate([[4], gold[:-1]])].sum()
+        bad += int((K.viterbi(pots) != gold).sum())
+    b = K.Batches(data, 4)
+    got, grad = b.value_gradient(w)
+    assert np.isclose(got, value) and b.errors(w) == bad
+    step = rng.normal(size=w.shape)
+    assert np.isclose((b.value_gradient(w + 1e-5 * step)[0] - b.value_gradient(w - 1e-5 * step)[0]) / 2e-5, (grad * step).sum(), rtol=1e-5)
+
+
+def test_smoothness_and_closed_regret_bounds():
+    from rankloom.operators import spectra as S
+
+    rng = np.random.default_rng(6)
+    for p in (2.0, 3.0, 8.0):
+        for _ in range(40):
+            value, bound = S.smoothness_bound(rng.normal(size=(4, 5)), rng.normal(size=(4, 5)), p)
+            assert value <= bound * (1 + 1e-9)
+    ds = [np.diag([2.0, 0.1]), np.diag([2.1, 0.2])]
+    assert np.isclose(S.closed_regret_bound(1.0, 1.0, 10, ds, 2.0), 0.05 + 2 * (2 * 2.1) ** 2 * 2.0 / (4.0 - 2.3)) and S.closed_regret_bound(1.0, 1.0, 10, ds, 0.5) is None
