@@ -57,14 +57,31 @@ def tidied(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterato
         try:
             yield from work(batches)
         finally:
-            pa.default_memory_pool().release_unused()
-            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
-            if trim:
-                trim(0)
+            hand_back()
 
     return run
 
 
+def tidied_group(work: Callable[[pa.Table], pa.Table]) -> Callable[[pa.Table], pa.Table]:
+    """The same for a function of a group, after each."""
+
+    def run(table: pa.Table) -> pa.Table:
+        try:
+            return work(table)
+        finally:
+            hand_back()
+
+    return run
+
+
+def hand_back() -> None:
+    """Give freed memory of this process back to the system."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+    if trim:
+        trim(0)
+
+
 def fresh(df: DataFrame, *names: str) -> list[str]:
     """The names, or longer ones where the table has such columns (in any case)."""
     taken = {c.lower() for c in df.columns}
