@@ -230,13 +230,16 @@ def constant_factors(n_keys: int, s: int) -> tuple[np.ndarray, np.ndarray]:
     return left / np.sqrt(left.size), right / np.sqrt(right.size)
 
 
-def fit_rank1(data: list[tuple[np.ndarray, np.ndarray]], n_keys: int, s: int, o: Settings) -> Fit:
+def fit_rank1(data: list[tuple[np.ndarray, np.ndarray]], n_keys: int, s: int, o: Settings, start: Fit | None = None) -> Fit:
     """The rank-one dual learner: on every mistake add c times its matrix to the accumulator and
-    refresh the leading pair, warm-started."""
-    l0, r0 = constant_factors(n_keys, s)
+    refresh the leading pair, warm-started; ``start`` gives factors, accumulator and gain to go on from."""
+    l0, r0 = constant_factors(n_keys, s) if start is None else (start.left.copy(), start.right.copy())
     p, q = Scaled(l0, o.average), Scaled(r0, o.average)
     g = np.zeros((n_keys, s, s + 1))
     sigma, top_sigma, top_key, gain, t = np.zeros(n_keys), 0.0, 0, o.gain_floor, 0
+    if start is not None and n_keys:
+        g, sigma, gain = start.g.copy(), block_sigmas(start.g), max(start.gain, o.gain_floor)
+        top_sigma, top_key = float(sigma.max()), int(sigma.argmax())
     zero = np.zeros((n_keys, s)) if o.zero_order else None
     fit = Fit(zero=zero)
     sums, n_sums = [np.zeros_like(l0), np.zeros_like(r0)], 0

@@ -94,9 +94,16 @@ def join_interval(spark, sf_dir):
     return a.join(b, ["user_id", "hour"]).where((F.col("us") >= F.col("at")) & (F.col("us") <= F.col("at") + 3_600_000_000)).select("click_id", "purchase_id")
 
 
+def against_rest(vectors):
+    """Every vector once for each label that occurs; labels are classes, so one small row has all."""
+    labels = vectors.where("label IS NOT NULL").agg(F.collect_set(F.col("label").cast("int")).alias("targets"))
+    every = vectors.select("vec_id", "embedding", "label").crossJoin(F.broadcast(labels))
+    return every.select("vec_id", "embedding", "label", F.explode("targets").alias("target"))
+
+
 def by_target(spark, sf_dir, run, schema: str):
     """One group for each label of the vectors, against the rest; run(target, xs, ys) gives rows."""
-    e = T.table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label", F.explode(F.sequence(F.lit(0), F.lit(9))).alias("target"))
+    e = against_rest(T.table(spark, sf_dir, "embeddings"))
     names = [c.split()[0] for c in schema.split(", ")]
 
     def group(key, pdf: pd.DataFrame) -> pd.DataFrame:

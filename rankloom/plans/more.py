@@ -11,6 +11,7 @@ from ..functions import table, text as T
 from ..operators import dense
 from ..streaming import rounds as R
 from . import segment as G
+from .analysis import against_rest
 from .workloads import _EV, rounds
 
 Q: dict = {}
@@ -118,8 +119,8 @@ def online_rounds(spark, sf_dir):
 @query()
 def fit_dense(spark, sf_dir):
     """One label against the rest on vectors read as 8 x 8 matrices, by four learners; every
-    vector takes part in each of the ten problems, whose rows are one group each."""
-    e = T.table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label", F.explode(F.sequence(F.lit(0), F.lit(9))).alias("target"))
+    vector takes part in each label's problem, whose rows are one group each."""
+    e = against_rest(T.table(spark, sf_dir, "embeddings"))
 
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("vec_id")

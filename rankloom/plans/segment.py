@@ -7,6 +7,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import text as T
+from ..operators.numbering import numbered
 
 Q: dict = {}
 SQL: dict[str, str] = {}
@@ -130,7 +131,7 @@ def window_templates(spark, sf_dir):
 @query(FEATS + ", v AS (SELECT key, count(*) AS n FROM feat WHERE split = 'train' GROUP BY key HAVING count(*) >= 2) SELECT key, n, row_number() OVER (ORDER BY n DESC, key) - 1 AS idx FROM v")
 def vocab_index(spark, sf_dir):
     v = feats(spark, sf_dir, "split").where("split = 'train'").groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n >= 2")
-    return v.withColumn("idx", (F.row_number().over(Window.orderBy(F.desc("n"), "key")) - 1).cast("long"))
+    return numbered(v, "key", F.substring("key", 1, 5), -F.col("n"))
 
 
 @query(FEATS + ", c AS (SELECT lang, key, count(*) AS n FROM feat GROUP BY ALL), v AS (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n DESC, key) AS rank FROM c) SELECT * FROM v WHERE rank <= 20")
@@ -181,7 +182,7 @@ def gold_feature_counts(spark, sf_dir):
 @query(FEATS + ", v AS (SELECT key, row_number() OVER (ORDER BY key) - 1 AS idx FROM (SELECT DISTINCT key FROM feat)) SELECT idx * 4 + cur AS \"row\", idx * 5 + prev AS \"col\", count(*) AS val FROM feat JOIN v USING (key) GROUP BY ALL")
 def block_diag_coo(spark, sf_dir):
     f = feats(spark, sf_dir).groupBy("key", "cur", "prev").agg(F.count(F.lit(1)).alias("val"))
-    v = f.select("key").distinct().withColumn("idx", (F.row_number().over(Window.orderBy("key")) - 1).cast("long"))
+    v = numbered(f.select("key").distinct(), "key", F.substring("key", 1, 5))
     return f.join(v, "key").select((F.col("idx") * 4 + F.col("cur")).alias("row"), (F.col("idx") * 5 + F.col("prev")).alias("col"), "val")
 
 

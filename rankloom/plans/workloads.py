@@ -7,6 +7,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..functions import text as T
+from ..operators.numbering import numbered, tile
 
 Q: dict = {}
 SQL: dict[str, str] = {}
@@ -50,7 +51,14 @@ def moving_rate(spark, sf_dir):
 @query(_EV + ", n AS (SELECT user_id, count(*) AS rounds, sum(loss) AS m FROM r GROUP BY user_id) SELECT user_id, rounds, m::BIGINT AS mistakes, ntile(4) OVER (ORDER BY rounds, user_id) AS quartile, round(percent_rank() OVER (ORDER BY m), 6) AS share FROM n")
 def ntile_lengths(spark, sf_dir):
     n = rounds(spark, sf_dir).groupBy("user_id").agg(F.count(F.lit(1)).alias("rounds"), F.sum("loss").alias("mistakes"))
-    return n.select("user_id", "rounds", "mistakes", F.ntile(4).over(Window.orderBy("rounds", "user_id")).alias("quartile"), F.round(F.percent_rank().over(Window.orderBy("mistakes")), 6).alias("share"))
+    placed = numbered(n, "user_id", F.floor(F.col("user_id") / 65536), F.col("rounds"), "_idx")
+    by_count = n.groupBy("mistakes").agg(F.count(F.lit(1)).alias("_k"))
+    upto = Window.orderBy("mistakes").rowsBetween(Window.unboundedPreceding, -1)  # distinct counts
+    below = by_count.select("mistakes", F.coalesce(F.sum("_k").over(upto), F.lit(0)).alias("_below"))
+    total = n.agg(F.count(F.lit(1)).alias("_total"))  # one row
+    met = placed.join(below, "mistakes").crossJoin(F.broadcast(total))
+    share = F.when(F.col("_total") > 1, F.col("_below") / F.greatest(F.col("_total") - 1, F.lit(1))).otherwise(0.0)
+    return met.select("user_id", "rounds", "mistakes", tile(F.col("_idx"), F.col("_total"), 4).alias("quartile"), F.round(share, 6).alias("share"))
 
 
 @query(_EV + " SELECT user_id, round(avg(loss), 6) AS learner, round(avg(CASE WHEN y <> 0 THEN 1 ELSE 0 END), 6) AS comparator, round(avg(loss) - avg(CASE WHEN y <> 0 THEN 1 ELSE 0 END), 6) AS regret FROM r GROUP BY user_id")
@@ -196,13 +204,42 @@ def document_matrix(spark, sf_dir):
 
 @query("SELECT d.doc_id, count(*) AS n FROM documents d JOIN benchmark b ON contains(d.text, b.text) GROUP BY d.doc_id")
 def benchmark_overlap(spark, sf_dir):
-    """Documents that hold a benchmark passage word for word; the passages are few by contract and
-    broadcast behind a count."""
-    b = T.table(spark, sf_dir, "benchmark").select(F.col("text").alias("passage"))
-    if b.limit(10_001).count() > 10_000:
-        raise ValueError("more benchmark passages than a broadcast holds")
-    d = T.table(spark, sf_dir, "documents").select("doc_id", "text")
-    return d.join(F.broadcast(b), F.contains(d["text"], b["passage"])).groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+    return passage_hits(T.table(spark, sf_dir, "documents"), T.table(spark, sf_dir, "benchmark"))
+
+
+#: Words of an anchor; a passage has as many whole words between its first and last, or one, or none.
+ANCHOR = 5
+
+
+def anchors(words, width: int):
+    """Hashes of every ``width`` consecutive ones of an array of words."""
+    at = F.sequence(F.lit(1), F.size(words) - width + 1)
+    hashes = F.transform(at, lambda i: F.xxhash64(F.array_join(F.slice(words, i, F.lit(width)), " ")))
+    return F.when(F.size(words) >= width, hashes)
+
+
+def passage_hits(docs, passages):
+    """doc_id, n: the passages (repeats counted) that a document holds letter for letter, for those
+    with one. A passage's words between its first and last are whole words of any text around it,
+    so it is looked up by a hash of the first five of these (or by one, where it has under five),
+    and what meets is compared as it is written. Passages without such a word are compared with all
+    documents. Null texts and passages hit nothing; the empty passage is in every text; rows that
+    repeat a doc_id add up; empty tables give no row."""
+    d = docs.select("doc_id", "text").where("text IS NOT NULL")
+    b = passages.where("text IS NOT NULL").groupBy(F.col("text").alias("passage")).agg(F.count(F.lit(1)).alias("times"))
+    split = F.split("passage", "[ \\t\\n\\x0B\\f\\r]+", -1)
+    b = b.withColumn("inner", F.slice(split, F.lit(2), F.greatest(F.size(split) - 2, F.lit(0))))
+    words = d.select("doc_id", F.split("text", "[ \\t\\n\\x0B\\f\\r]+", -1).alias("words"))
+    met = None
+    for width, some in ((ANCHOR, F.size("inner") >= ANCHOR), (1, F.size("inner").between(1, ANCHOR - 1))):
+        wanted = b.where(some).select("passage", "times", anchors(F.col("inner"), width)[0].alias("anchor"))
+        grams = words.select("doc_id", F.explode(F.array_distinct(anchors(F.col("words"), width))).alias("anchor"))
+        one = grams.join(wanted, "anchor").select("doc_id", "passage", "times")
+        met = one if met is None else met.unionByName(one)
+    found = d.join(met.distinct(), "doc_id").where(F.contains("text", "passage"))
+    short = d.join(b.where(F.size("inner") == 0), F.contains(d["text"], b["passage"]))
+    both = found.select("doc_id", "times").unionByName(short.select("doc_id", "times"))
+    return both.groupBy("doc_id").agg(F.sum("times").alias("n"))
 
 
 # published scores (fixed values of the evaluation table): word F1 of five methods on four corpora
@@ -247,14 +284,6 @@ def score_pivot(spark, sf_dir):
     return s.groupBy("method").pivot("corpus", list(CORPORA)).agg(F.first("f1")).join(s.groupBy("method").agg(F.round(F.avg("f1"), 6).alias("mean")), "method")
 
 
-@query(_SC + ", o AS (SELECT method, list_position(['pku', 'msr', 'cityu', 'as'], corpus) AS x, f1 - avg(f1) OVER (PARTITION BY corpus) AS y FROM s) SELECT method, round(regr_slope(y, x), 6) AS slope FROM o GROUP BY method")
-def advantage_slope(spark, sf_dir):
-    """Slope of a method's offset along the corpora, as of its advantage along fractions."""
-    s = scores(spark).withColumn("y", F.col("f1") - F.avg("f1").over(Window.partitionBy("corpus")))
-    x = F.array_position(F.array(*[F.lit(c) for c in CORPORA]), F.col("corpus"))
-    return s.groupBy("method").agg(F.round(F.regr_slope("y", x), 6).alias("slope"))
-
-
 # joins that the learners' plans use, over the relational tables
 @query("SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")
 def join_broadcast(spark, sf_dir):
