@@ -3,6 +3,7 @@
 from pathlib import Path
 
 import pytest
+from pyspark.sql import functions as F
 
 SF = "/root/testdata/sf0.001"
 NAMES = ["scan_counts", "sentence_filter", "encode_bies", "bilinear_scores", "linear_scores", "zero_order_scores", "mistake_matrix", "eta_log", "decode_spans", "gold_feature_counts", "viterbi_path", "delta_step_r4", "matrix_norms", "word_f1", "power_iteration_r4", "session_rate", "join_asof_model", "dominance", "encode_bio", "chunk_f1", "join_range_span", "udtf_spans", "map_sparse_dot", "dual_increment", "average_factors", "dual_objective_zero", "regret_bound", "join_interval"]
@@ -102,3 +103,15 @@ def test_joined_scoring_keeps_sequences_without_potentials(spark):
     model = spark.createDataFrame([("en", k, u, v, 1.5) for k, u, v in keys], training.MODEL_SCHEMA)
     got, want = ({r["seq_id"]: (r["lang"], r["pred"]) for r in f(seqs, model).collect()} for f in (training.predict_joined, training.predict))
     assert got == want and len(got) == 4
+
+
+def test_recursion_walks_sequences_of_over_a_hundred_levels(spark):
+    from rankloom.plans import analysis
+
+    n = 100 * analysis.STRIDE + 40
+    pots = spark.range(2).selectExpr("concat('s', id) AS seq_id", f"explode(sequence(1, CASE id WHEN 0 THEN {n} ELSE {analysis.STRIDE + 1} END)) AS pos")
+    grid = pots.selectExpr("seq_id", "pos", "transform(sequence(0, CASE pos WHEN 1 THEN 3 ELSE 15 END), i -> CASE WHEN i % 4 = pos % 4 THEN 1L ELSE 0L END) AS g")
+    grid = grid.groupBy("seq_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "g"))), lambda r: r["g"]).alias("grid"))
+    got = {r["seq_id"]: r for r in spark.sql(analysis.sql_viterbi_text("{grid}"), grid=grid).collect()}
+    # position i scores one where its previous label (at the first, its label) is i modulo four
+    assert {k: (len(r["path"]), r["score"]) for k, r in got.items()} == {"s0": (n, n - 1), "s1": (analysis.STRIDE + 1, analysis.STRIDE)}
