@@ -105,6 +105,19 @@ def test_joined_scoring_keeps_sequences_without_potentials(spark):
     assert got == want and len(got) == 4
 
 
+READS = {"dominance": "lineitem"}
+
+
+@pytest.mark.parametrize("name", READS)
+def test_query_reads_its_table(spark, name, tmp_path):
+    from rankloom.plans import QUERIES
+
+    table = READS[name]
+    spark.read.parquet(f"{SF}/{table}.parquet").limit(0).write.parquet(f"{tmp_path}/{table}.parquet")
+    assert QUERIES[name](spark, str(tmp_path)).count() == 0
+    test_query_equals_sql(spark, name)
+
+
 def test_recursion_walks_sequences_of_over_a_hundred_levels(spark):
     from rankloom.plans import analysis
 
