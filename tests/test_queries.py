@@ -105,7 +105,7 @@ def test_joined_scoring_keeps_sequences_without_potentials(spark):
     assert got == want and len(got) == 4
 
 
-READS = {"dominance": "lineitem", "offset_from_mean": "lineitem", "rank_methods": "lineitem", "score_pivot": "lineitem", "expand_vector": "lineitem", "expand_matrix": "lineitem"}
+READS = {"dominance": "lineitem", "offset_from_mean": "lineitem", "rank_methods": "lineitem", "score_pivot": "lineitem", "expand_vector": "lineitem", "expand_matrix": "lineitem", "join_cross_labels": "documents"}
 
 
 @pytest.mark.parametrize("name", READS)
