@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import table, text as T
 from ..operators import dense
+from ..operators import flat as A
 from ..streaming import rounds as R
 from . import segment as G
 from .analysis import against_rest
@@ -76,11 +77,10 @@ SELECT key, substr(path, pos::INT, 1)::INT, CASE WHEN pos = 1 THEN 4 ELSE substr
 SELECT key, c AS cur, p AS prev, sum(v)::BIGINT AS val FROM d GROUP BY ALL HAVING sum(v) <> 0""")
 def minibatch_step(spark, sf_dir):
     """All mistakes of a batch under one fixed model: gold counts less those of the best paths."""
-    f = T.positions(G.seq(spark, sf_dir)).join(G.viterbi_path(spark, sf_dir).select("seq_id", "path"), "seq_id")
-    at = lambda o: F.substring(F.col("path"), F.col("pos") - o, F.lit(1)).cast("int")
-    pairs = F.array(F.struct(F.col("cur").alias("cur"), F.col("prev").alias("prev"), F.lit(1).alias("v")), F.struct(at(0).alias("cur"), F.when(F.col("pos") == 1, T.START).otherwise(at(1)).alias("prev"), F.lit(-1).alias("v")))
-    rows = f.select("keys", F.explode(pairs).alias("x")).select(F.explode("keys").alias("key"), "x.*")
-    return rows.groupBy("key", "cur", "prev").agg(F.sum("v").alias("val")).where("val <> 0")
+    weights = A.cell_table(lambda n, c, p: (n * 7 + c * 3 + p) % 11 - 5)
+    counts = A.window_counts(G.seq(spark, sf_dir), predict=lambda flat: A.best_paths(flat, A.position_cells(flat, weights))[0])
+    rows = counts.select(F.explode(A.window_keys()).alias("key"), "cur", "prev", "n")
+    return rows.groupBy("key", "cur", "prev").agg(F.sum("n").alias("val")).where("val <> 0")
 
 
 _CELLS = " ".join(f", sum(CASE WHEN loss = 1 AND prev = {j} THEN CASE WHEN y = {i} THEN 1 ELSE -1 END ELSE 0 END) OVER w AS g{i}{j}" for i in (0, 1) for j in (0, 1))

@@ -8,7 +8,7 @@ import pytest
 
 SF = "/root/testdata/sf0.001"
 #: Queries over every position that read batches; before, each made a row of every key of a position.
-NAMES = ["bilinear_scores", "trace_score", "mistake_matrix", "eta_log", "block_diag_coo", "crf_gradient_uniform", "dual_objective", "dual_objective_zero", "average_factors"]
+NAMES = ["bilinear_scores", "trace_score", "mistake_matrix", "eta_log", "block_diag_coo", "crf_gradient_uniform", "dual_objective", "dual_objective_zero", "average_factors", "minibatch_step"]
 
 
 def words(rng, n):
