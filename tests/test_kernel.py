@@ -193,3 +193,14 @@ def test_smoothness_and_closed_regret_bounds():
             assert value <= bound * (1 + 1e-9)
     ds = [np.diag([2.0, 0.1]), np.diag([2.1, 0.2])]
     assert np.isclose(S.closed_regret_bound(1.0, 1.0, 10, ds, 2.0), 0.05 + 2 * (2 * 2.1) ** 2 * 2.0 / (4.0 - 2.3)) and S.closed_regret_bound(1.0, 1.0, 10, ds, 0.5) is None
+
+
+def test_scaled_sums_equal_sums_of_logarithms():
+    rng = np.random.default_rng(4)
+    d = [(rng.integers(-1, 9, (n, 3)), rng.integers(0, 3, n)) for n in [1, 1, 2, *rng.integers(2, 30, 80)]]
+    b = K.Batches(d, 3)
+    for size in (0.0, 1.0, 30.0, 5000.0):  # the last underflows
+        w = size * rng.normal(size=(9, 3, 4))
+        (v, g), (want, h) = b.value_gradient(w), b.value_gradient_by_logs(w)
+        assert abs(v - want) <= 1e-9 * max(1, abs(want)) and np.allclose(g, h, atol=1e-8)
+    assert K.Batches([], 3).value_gradient(np.ones((2, 3, 4)))[0] == 0
